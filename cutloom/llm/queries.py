@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import exact_dedup, packing, pii, token_count
+from . import exact_dedup, ngram_join, packing, pii, token_count
 
 
 def vocabulary(name: str) -> str:
@@ -27,6 +27,10 @@ def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json"))
 
 
+def op7_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join.near_components(table(spark, sf_dir, "documents"))
+
+
 def op9_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     groups = exact_dedup.exact_groups(table(spark, sf_dir, "documents"), digest_all=True)
     return groups.select("doc_id", "keep_id", "group_size", "kept", groups["sha256"].alias("text_sha256"))
@@ -36,5 +40,5 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_count.count_tokens(table(spark, sf_dir, "documents"), vocabulary("word_bpe_49k.json"))
 
 
-QUERIES = {f.__name__: f for f in (op2_pii_boosted, op6_best_fit_packing, op9_exact_dedup, op10_token_counts)}
+QUERIES = {f.__name__: f for f in (op2_pii_boosted, op6_best_fit_packing, op7_ngram_join, op9_exact_dedup, op10_token_counts)}
 ORACLES = {"op9_exact_dedup": exact_dedup.ORACLE}
