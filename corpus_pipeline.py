@@ -1,8 +1,50 @@
-"""The corpus pipeline; stages are added as their operators arrive."""
+"""The corpus pipeline: quality, exact copies, near copies, source mix, packing.
 
-STAGES: list = []
+Each stage takes (spark, docs, sf_dir); run() writes what a stage returns as Parquet and reads it again.
+All but the last return rows of documents unchanged.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from cutloom.llm import common, exact_dedup, mixing, ngram_join, packing, quality, queries
+
+
+def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the quality classifier does not reject."""
+    return quality.drop_poor(docs, queries.table(spark, sf_dir, "labels"), F.col("source"), F.col("lang"))
+
+
+def exact_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of equal texts the row with the largest id."""
+    return exact_dedup.drop_exact(docs)
+
+
+def near_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each component of near copies the document with the smallest id."""
+    return ngram_join.drop_near(docs)
+
+
+def mix_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Nine tenths of the tokens, spread over sources as evenly as their supply allows."""
+    return mixing.apply_mix(docs, total_share=0.9, weight=queries.mix_weight)
+
+
+def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of the documents in sequences of 2048 tokens."""
+    return packing.pack(docs, queries.vocabulary("byte_bpe_50k.json"))
+
+
+STAGES = [("quality", quality_stage), ("exact_dedup", exact_stage), ("ngram_join", near_stage), ("mixing", mix_stage), ("packing", packing_stage)]
+
+#: The classifier and the tokenizer have no SQL form; tests compare the stages with brute force.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = queries.table(spark, sf_dir, "documents")
+    for name, stage in STAGES[:-1]:
+        docs = common.stored(stage(spark, docs, sf_dir), f"pipeline-{name}")
+    return STAGES[-1][1](spark, docs, sf_dir)
