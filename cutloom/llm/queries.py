@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exact_dedup, mixing, ngram_join, packing, pii, quality, token_count, toxicity
+from . import ann, exact_dedup, lm, mixing, ngram_join, packing, pii, quality, token_count, toxicity
 
 
 def vocabulary(name: str) -> str:
@@ -29,6 +29,15 @@ def op2_pii_boosted(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find_spans(docs, *pii.fit(docs))
 
 
+def op3_attention_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm.score(table(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json"))
+
+
+def op4_learned_partitions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = ann.clean(table(spark, sf_dir, "embeddings"), "vec_id", "embedding")
+    return ann.search(rows, rows.filter("vec_id % 20 = 0"), ann.fit(rows))
+
+
 def op5_quality_bayes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.judge(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), F.col("source"), F.col("lang"))
 
@@ -59,5 +68,5 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_count.count_tokens(table(spark, sf_dir, "documents"), vocabulary("word_bpe_49k.json"))
 
 
-QUERIES = {f.__name__: f for f in (op1_toxicity_counterfactual, op2_pii_boosted, op5_quality_bayes, op6_best_fit_packing, op7_ngram_join, op8_hierarchical_mix, op9_exact_dedup, op10_token_counts)}
+QUERIES = {f.__name__: f for f in (op1_toxicity_counterfactual, op2_pii_boosted, op3_attention_scores, op4_learned_partitions, op5_quality_bayes, op6_best_fit_packing, op7_ngram_join, op8_hierarchical_mix, op9_exact_dedup, op10_token_counts)}
 ORACLES = {"op9_exact_dedup": exact_dedup.ORACLE}
