@@ -65,6 +65,6 @@ def representative_rows_sql(name: str, graph: str, k: int = 4) -> str:
 
     p = pattern(name)
     cuts = ", ".join(f"CASE WHEN {part(graph, f'u{a}', k)} <> {part(graph, f'u{b}', k)} THEN {{lo: least(u{a}, u{b}), hi: greatest(u{a}, u{b}), e: '{a}-{b}'}} END" for a, b in p.edges)
-    least = f"list_sort(list_filter([{cuts}], x -> x IS NOT NULL))[1].e"
+    least = f"list_min([{cuts}]).e"
     firsts = ", ".join(f"('{o[0][0]}-{o[0][1]}', {len(o)})" for o in edge_orbits(p))
     return instances_sql(p, graph, "mappings") + f"SELECT o.anchor, o.orders, count(m.e) AS rows FROM (VALUES {firsts}) o(anchor, orders) LEFT JOIN (SELECT {least} AS e FROM inst WHERE phase = 'inter') m ON m.e = o.anchor GROUP BY o.anchor, o.orders"

@@ -53,8 +53,8 @@ def event_rank(spark: SparkSession, sf_dir: str, hops: int = 2) -> DataFrame:
     """Events of one type at most `hops` places apart in time order."""
     w = Window.partitionBy("event_type").orderBy("ts", "event_id")
     events = read_table(spark, sf_dir, "events")
-    ahead = events.select("event_id", F.explode(F.array(*[F.lead("event_id", k).over(w) for k in range(1, hops + 1)])).alias("b"))
-    return edges_from(ahead, "event_id", "b")
+    ahead = events.select("event_id", F.array(*[F.lead("event_id", k).over(w) for k in range(1, hops + 1)]).alias("next"))
+    return edges_from(ahead.select("event_id", F.explode("next").alias("b")), "event_id", "b")
 
 
 def user_next(spark: SparkSession, sf_dir: str) -> DataFrame:
