@@ -81,13 +81,13 @@ def _extend_join(frontier: DataFrame, g: DataGraph, step: ExtendStep, inter: boo
     near = adj.select(F.col("u").alias("_u"), F.col("v").alias(f"x{l}"), F.col("ru").alias("_r"), F.col("rv").alias(f"q{l}"))
     on = F.col(f"x{first}") == F.col("_u")
     if local:
-        on = on & (F.col(f"q{first}") == F.col("_r"))
+        on = on & (F.col("q1") == F.col("_r"))  # one partition throughout: joins stay on the seed's partitioning
     out = frontier.join(near, on).drop("_u", "_r").filter(row_rules(step, inter))
     for b in step.backs[1:]:
         edge = adj.select(F.col("u").alias("_u"), F.col("v").alias("_v"), F.col("ru").alias("_r"))
         on = (F.col(f"x{b}") == F.col("_u")) & (F.col(f"x{l}") == F.col("_v"))
         if local:
-            on = on & (F.col(f"q{b}") == F.col("_r"))
+            on = on & (F.col("q1") == F.col("_r"))
         out = out.join(edge, on, "left_semi")
     return out
 

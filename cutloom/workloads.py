@@ -14,7 +14,7 @@ from cutloom.functions.durable import stored
 from cutloom.functions.metrics import METRICS_SCHEMA, breakdown, intra_ratio, redundancy, seconds
 from cutloom.operators import baselines
 from cutloom.operators.engine import EngineOptions, count_subgraphs, enumerate_subgraphs, phase_counts
-from cutloom.operators.partition import border_distance, partition_graph, partition_quality
+from cutloom.operators.partition import partition_graph, partition_quality
 from cutloom.operators.search import inter_counts, staged_lists
 from cutloom.operators.stats import exact, graph_stats, moment
 from cutloom.plans.cost import GraphStats, last_level_share, order_cost, plan_space, sharing_score
@@ -78,11 +78,8 @@ def framework(spark: SparkSession, sf_dir: str, graph: str = "event", names=("di
         p = pattern(name)
         plan = plan_inter(p, g.stats)
         fetched = staged_lists(g, plan, "subgraphs").agg(F.coalesce(F.sum("lists"), F.lit(0)).alias("lists"))
-        all_vertices = g.adj_rows.select("u").distinct()
-        far = border_distance(g, p.span(0) + 1).filter(F.col("dist") > p.span(0)).select(F.col("v").alias("u"))
         total = count_subgraphs(g, p)
-        whole = all_vertices.agg((F.count("*") * (p.n - 2)).alias("lists"))
-        rest = all_vertices.join(far, "u", "left_anti").agg((F.count("*") * (p.n - 2)).alias("lists"))
+        whole, rest = (baselines.fetched_lists(g, p, m) for m in ("ondemand", "local_first"))
         for method, lists in (("engine", fetched), ("ondemand", whole), ("local_first", rest)):
             out.append(_labelled(total.crossJoin(lists), pattern=name, method=method))  # one row each
     rows = _union(out)
