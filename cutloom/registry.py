@@ -111,7 +111,10 @@ def _register() -> None:
     _add("workload_sharing", lambda s, d: workloads.sharing(s, d))
     same = "SELECT 'diamond' AS pattern, 'brand' AS graph, method, instances FROM (" + count + ") CROSS JOIN (VALUES ('engine'), " + ", ".join(f"('{m}')" for m in baselines.METHODS) + ") m(method)"
     _add("workload_methods", lambda s, d: workloads.compare_methods(s, d), same)
-    _add("workload_compression", lambda s, d: workloads.compression(s, d))
+    each = " UNION ALL ".join(f"SELECT * FROM (SELECT '{g}' AS graph, method, instances FROM ({oracle.count_sql('diamond', g)}) CROSS JOIN (VALUES ('engine'), ('ondemand'), ('edge_join')) m(method))" for g in ("brand", "event", "returned", "custpart"))
+    _add("workload_datasets", lambda s, d: workloads.compare_datasets(s, d), each)
+    packed = " UNION ALL ".join(f"SELECT * FROM (SELECT '{n}' AS pattern, compress, instances FROM ({oracle.count_sql(n, 'brand')}) CROSS JOIN (VALUES ('none'), ('last'), ('tail')) m(compress))" for n in ("star3", "square", "diamond"))
+    _add("workload_compression", lambda s, d: workloads.compression(s, d), packed)
     _add("workload_graph_size", lambda s, d: workloads.graph_size(s, d, percents=(20, 60, 100)))
     _add("workload_plan_bound", lambda s, d: workloads.heuristic_bound(s, d, names=("triangle", "diamond")))
     _add("workload_partition_sweep", lambda s, d: workloads.partition_sweep(s, d, ks=(1, 4)))

@@ -123,6 +123,16 @@ def compare_methods(spark: SparkSession, sf_dir: str, graph: str = "brand", name
     return _union(out)
 
 
+def compare_datasets(spark: SparkSession, sf_dir: str, graphs=("brand", "event", "returned", "custpart"), name: str = "diamond", methods=("ondemand", "edge_join")) -> DataFrame:
+    """(graph, method, instances) of one pattern on every graph, by the engine and some baselines; equal per graph."""
+    out = []
+    for graph in graphs:
+        g = prepared(spark, sf_dir, graph)
+        out.append(_labelled(count_subgraphs(g, name), graph=graph, method="engine"))
+        out += [_labelled(baselines.METHODS[m](g, name).agg(F.count("*").alias("instances")), graph=graph, method=m) for m in methods]
+    return _union(out)
+
+
 def compression(spark: SparkSession, sf_dir: str, graph: str = "brand", names=("star3", "square", "diamond")) -> DataFrame:
     """(pattern, compress, instances): the three forms of the last levels; equal counts."""
     g = lists_of(prepared(spark, sf_dir, graph))
