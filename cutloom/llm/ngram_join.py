@@ -12,7 +12,9 @@
    linear, and joins large groups of near copies without making their pairs.
 5. Rest: lists whose documents are not yet in one component are merged for every document outside the list's
    main component, in chunks of bounded size; candidates are probed by binary search of the long lists' shingles
-   in the candidate's sorted set. No candidate is capped: what is left out is already known to be connected.
+   in the candidate's sorted set. If a candidate lies in the main component, one link to any member is enough:
+   the document meets that component block by block, each block with an inverted index of its own. No candidate
+   is capped: what is left out is already known to be connected.
 
 Defined results: a null or empty text, or one without words, has the empty set and stands alone; fewer words
 than the shingle width are one shingle; equal sets are linked; repeated rows get equal results; an id stands
@@ -37,9 +39,11 @@ from .shingles import shingle_sets
 
 WIDTH, PERCENT = 5, 75
 #: Shingles in a block before it is sent, documents in a block (a 16-bit number), documents in a list chunk.
-BLOCK_SHINGLES, BLOCK_DOCS, CHUNK_DOCS = 1_500_000, 60_000, 2048
+BLOCK_SHINGLES, BLOCK_DOCS, CHUNK_DOCS = 500_000, 60_000, 2048
+#: Sets of a component, or documents that ask, in a block.
+BLOCK_SETS = 512
 SHARED_HERE = 0xFFFF
-TEXTS_AT_ONCE = 256
+TEXTS_AT_ONCE = 128
 
 
 def least_overlap(n: Column) -> Column:
@@ -154,10 +158,15 @@ def covered(docs: DataFrame, n_docs: int) -> DataFrame:
     return met.groupBy("block").applyInArrow(decide, "doc_id long")
 
 
-def probe(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """Links (a, b) among candidate pairs (a, b): sizes first, then binary search of the smaller set in the larger."""
-    left = sets.select(F.col("v").alias("a"), F.col("grams").alias("ga"), F.col("n").alias("na"))
-    right = sets.select(F.col("v").alias("b"), F.col("grams").alias("gb"), F.col("n").alias("nb"))
+def can_link(na: Column, sa: Column, nb: Column, sb: Column) -> Column:
+    """Whether two sizes and numbers of shingles that any other set has leave room for the wanted similarity."""
+    return (F.least(na, nb) * 100 >= F.greatest(na, nb) * PERCENT) & (F.least(sa, sb) * (100 + PERCENT) >= (na + nb) * PERCENT)
+
+
+def probe(pairs: DataFrame, sets: DataFrame, sizes: DataFrame) -> DataFrame:
+    """Links (a, b) among candidate pairs (a, b): sizes (v, n, sh) first, then binary search of the smaller set in the larger."""
+    left = sets.select(F.col("v").alias("a"), F.col("grams").alias("ga"))
+    right = sets.select(F.col("v").alias("b"), F.col("grams").alias("gb"))
 
     def run(batches):
         for batch in batches:
@@ -172,25 +181,29 @@ def probe(pairs: DataFrame, sets: DataFrame) -> DataFrame:
                 keep.append(100 * both >= PERCENT * (len(x) + len(y) - both))
             yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b")], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    sized = pairs.join(sets.select(F.col("v").alias("a"), F.col("n").alias("na")), "a").join(sets.select(F.col("v").alias("b"), F.col("n").alias("nb")), "b")
-    sized = sized.filter(F.least("na", "nb") * 100 >= F.greatest("na", "nb") * PERCENT).select("a", "b")
-    loaded = sized.join(left.select("a", "ga"), "a").join(right.select("b", "gb"), "b")
+    of = lambda k: sizes.select(F.col("v").alias(k), F.col("n").alias(f"n{k}"), F.col("sh").alias(f"s{k}"))
+    sized = pairs.join(of("a"), "a").join(of("b"), "b").filter(can_link(F.col("na"), F.col("sa"), F.col("nb"), F.col("sb"))).select("a", "b")
+    loaded = sized.join(left, "a").join(right, "b")
     return loaded.select("a", "b", "ga", "gb").mapInArrow(run, "a long, b long")
 
 
 def short_lists(sets: DataFrame) -> DataFrame:
-    """(v, n, t, df): for each set, the lists that a partner must appear in one of (all but the T-1 longest)."""
+    """(v, n, sh, w, t, df): for each set, the lists that a partner must appear in one of (all but the T-1 longest).
+
+    sh is the number of its shingles that another set has, w their mean list length.
+    """
     postings = sets.select("v", "n", F.explode("grams").alias("t"))
     df = postings.groupBy("t").agg(F.count("*").alias("df")).filter("df > 1")
-    ranked = postings.join(df, "t").groupBy("v", "n").agg(F.sort_array(F.collect_list(F.struct("df", "t"))).alias("lists"))
-    cut = ranked.withColumn("short", F.size("lists") - least_overlap(F.col("n")) + 1).filter("short > 0")
-    return cut.select("v", "n", F.explode(F.slice("lists", 1, F.col("short").cast("int"))).alias("l")).select("v", "n", "l.t", "l.df")
+    ranked = postings.join(df, "t").groupBy("v", "n").agg(F.sort_array(F.collect_list(F.struct("df", "t"))).alias("lists"), F.sum("df").alias("w"))
+    ranked = ranked.withColumn("sh", F.size("lists").cast("long")).withColumn("w", F.col("w") / F.col("n"))
+    cut = ranked.withColumn("short", F.col("sh") - least_overlap(F.col("n")) + 1).filter("short > 0")
+    return cut.select("v", "n", "sh", "w", F.explode(F.slice("lists", 1, F.col("short").cast("int"))).alias("l")).select("v", "n", "sh", "w", "l.t", "l.df")
 
 
 def star_pairs(lists: DataFrame) -> DataFrame:
-    """Pairs of each list's members with three hubs of the list: the most usual one and two by hash."""
+    """Pairs of each list's members with three hubs of the list: the one with most shared shingles and two by hash."""
     hubs = lists.groupBy("t").agg(
-        F.max(F.struct(-F.col("n"), "v"))["v"].alias("h0"), F.min(F.struct(F.xxhash64("v"), "v"))["v"].alias("h1"), F.max(F.struct(F.xxhash64("v"), "v"))["v"].alias("h2")
+        F.max(F.struct("w", "v"))["v"].alias("h0"), F.min(F.struct(F.xxhash64("v"), "v"))["v"].alias("h1"), F.max(F.struct(F.xxhash64("v"), "v"))["v"].alias("h2")
     )
     wide = lists.join(hubs, "t").select("v", F.array_distinct(F.array("h0", "h1", "h2")).alias("hubs")).distinct()
     pairs = wide.select("v", F.explode("hubs").alias("h")).filter("v <> h")
@@ -198,36 +211,76 @@ def star_pairs(lists: DataFrame) -> DataFrame:
 
 
 def rest_pairs(lists: DataFrame, labels: DataFrame) -> DataFrame:
-    """Pairs that share a short list and are not connected yet.
+    """(a, b, whole): what shares a short list and is not connected yet.
 
     Documents outside a list's main component look the list up, chunk by chunk; the heap merge of a document's
-    short lists gives each candidate once.
+    short lists gives each candidate once. A candidate in the main component gives that component in place of
+    its members (whole: a is the document, b the component).
     """
-    known = lists.join(labels, "v", "left").select("t", "v", "n", "df", F.coalesce("c", "v").alias("c"))
+    known = lists.join(labels, "v", "left").select("t", "v", "n", "sh", "df", F.coalesce("c", "v").alias("c"))
     known = stored(known, "lists")
     main = known.groupBy("t", "c").agg(F.count("*").alias("k")).groupBy("t").agg(F.max(F.struct("k", "c"))["c"].alias("main"), F.count("*").alias("parts")).filter("parts > 1")
     open_ = known.join(main, "t").withColumn("chunks", F.pow(F.lit(2), F.ceil(F.log2(F.ceil(F.col("df") / CHUNK_DOCS)))).cast("int"))
     open_ = stored(open_.withColumn("chunk", F.pmod(F.xxhash64("v"), F.col("chunks")).cast("int")).drop("df", "parts"), "open-lists")
-    held = open_.groupBy("t", "chunks", "chunk").agg(F.sort_array(F.collect_list(F.struct("v", "n", "c"))).alias("held"))
-    asked = open_.filter("c <> main").select("t", F.col("v").alias("q"), F.col("n").alias("nq"), F.col("c").alias("cq"), F.col("main").alias("m"))
-    looked = asked.join(held, "t").groupBy("q", "nq", "cq", "chunks", "chunk").agg(F.collect_list(F.struct("held", "m")).alias("found"))
+    held = open_.groupBy("t", "chunks", "chunk").agg(F.sort_array(F.collect_list(F.struct("v", "n", "sh", "c"))).alias("held"))
+    asked = open_.filter("c <> main").select("t", F.col("v").alias("q"), F.col("n").alias("nq"), F.col("sh").alias("sq"), F.col("c").alias("cq"), F.col("main").alias("m"))
+    looked = asked.join(held, "t").groupBy("q", "nq", "sq", "cq", "chunks", "chunk").agg(F.collect_list(F.struct("held", "m")).alias("found"))
 
     def merge(batches):
         from heapq import merge as heap_merge
 
         for batch in batches:
-            a, b = [], []
-            for q, nq, cq, found in zip(*(batch.column(c).to_pylist() for c in ("q", "nq", "cq", "found")), strict=True):
-                last = None
-                for v, n, c, m in heap_merge(*([(x["v"], x["n"], x["c"], f["m"]) for x in f["held"]] for f in found)):
-                    # a pair outside the main component is looked up from both sides; one of them is enough
-                    if v != last and c != cq and 100 * min(n, nq) >= PERCENT * max(n, nq) and (c == m or q < v):
-                        a.append(min(q, v))
-                        b.append(max(q, v))
+            out: list[tuple[int, int, bool]] = []
+            for q, nq, sq, cq, found in zip(*(batch.column(c).to_pylist() for c in ("q", "nq", "sq", "cq", "found")), strict=True):
+                last, mains = None, set()
+                for v, n, sh, c, m in heap_merge(*([(x["v"], x["n"], x["sh"], x["c"], f["m"]) for x in f["held"]] for f in found)):
+                    if v == last or c == cq or 100 * min(n, nq) < PERCENT * max(n, nq) or (100 + PERCENT) * min(sh, sq) < PERCENT * (n + nq):
+                        continue
+                    if c == m:
+                        mains.add(m)
+                    elif q < v:  # a pair outside the main component is looked up from both sides; one of them is enough
+                        out.append((q, v, False))
                         last = v
-            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
-
-    return looked.select("q", "nq", "cq", "found").mapInArrow(merge, "a long, b long").distinct()
+                out += [(q, m, True) for m in sorted(mains)]
+            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in out], pa.int64()), pa.array([r[1] for r in out], pa.int64()), pa.array([r[2] for r in out], pa.bool_())], ["a", "b", "whole"])
+
+    return looked.select("q", "nq", "sq", "cq", "found").mapInArrow(merge, "a long, b long, whole boolean").distinct()
+
+
+def component_links(asked: DataFrame, labels: DataFrame, sets: DataFrame) -> DataFrame:
+    """Links (a, b) of documents a with any member of a component b, for asked (a, b)."""
+    wanted = asked.select(F.col("b").alias("c")).distinct()
+    # a component without links yet is its only member, and labels do not list it
+    members = labels.join(wanted, "c", "left_semi").select("v", F.col("c").alias("m")).unionByName(wanted.select(F.col("c").alias("v"), F.col("c").alias("m"))).distinct()
+    blocks = lambda df, name: df.groupBy("m").agg(F.ceil(F.count("*") / BLOCK_SETS).cast("int").alias(name))
+    questions = asked.select(F.col("a").alias("q"), F.col("b").alias("m"))
+    plan = stored(blocks(members, "vb").join(blocks(questions, "qb"), "m"), "component-blocks")
+    each = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+    left = members.join(plan, "m").join(sets.select("v", "grams"), "v").select("m", F.pmod(F.xxhash64("v"), F.col("vb")).cast("int").alias("vi"), each("qb").alias("qi"), "v", "grams")
+    again = plan.select(F.col("m").alias("m"), F.col("vb").alias("vb"), F.col("qb").alias("qb"))
+    right = questions.join(again, "m").join(sets.select(F.col("v").alias("q"), F.col("grams").alias("g")), "q").select("m", each("vb").alias("vi"), F.pmod(F.xxhash64("q"), F.col("qb")).cast("int").alias("qi"), "q", "g")
+
+    def meet(held: pa.Table, asks: pa.Table) -> pa.Table:
+        a, b = [], []
+        if held.num_rows and asks.num_rows:
+            ids = held.column("v").to_numpy()
+            grams = [np.asarray(x.values) for x in held.column("grams").combine_chunks()]
+            sizes = np.array([len(x) for x in grams])
+            tokens, owner = np.concatenate(grams), np.repeat(np.arange(len(ids)), sizes)
+            order = np.argsort(tokens, kind="stable")
+            tokens, owner = tokens[order], owner[order]
+            for q, g in zip(asks.column("q").to_pylist(), asks.column("g").combine_chunks(), strict=True):
+                own = np.asarray(g.values)
+                low, high = np.searchsorted(tokens, own, "left"), np.searchsorted(tokens, own, "right")
+                hits = np.concatenate([owner[i:j] for i, j in zip(low, high, strict=True)])
+                both = np.bincount(hits, minlength=len(ids))
+                good = np.flatnonzero(100 * both >= PERCENT * (sizes + len(own) - both))
+                if len(good):
+                    a.append(q)
+                    b.append(int(ids[good[0]]))
+        return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
+
+    return left.groupBy("m", "vi", "qi").cogroup(right.groupBy("m", "vi", "qi")).applyInArrow(meet, "a long, b long")
 
 
 def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -241,9 +294,11 @@ def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     chosen = small_side(reach.join(members, "doc_id").select(F.col("v").alias("doc_id")).distinct(), "covered")
     sets = stored(set_arrays(texts.join(chosen, "doc_id")).dropDuplicates(["v"]), "sets")
     lists = stored(short_lists(sets), "short-lists")
-    links = stored(probe(star_pairs(lists), sets), "star-links")
+    sizes = stored(lists.select("v", "n", "sh").distinct(), "set-sizes")
+    links = stored(probe(star_pairs(lists), sets, sizes), "star-links")
     labels = components(links)
-    more = probe(rest_pairs(lists, labels), sets)
+    rest = stored(rest_pairs(lists, labels), "rest-pairs")
+    more = probe(rest.filter(~F.col("whole")).select("a", "b"), sets, sizes).unionByName(component_links(rest.filter("whole").select("a", "b"), labels, sets))
     more = more.join(labels.withColumnRenamed("v", "a").withColumnRenamed("c", "ca"), "a", "left").join(labels.withColumnRenamed("v", "b").withColumnRenamed("c", "cb"), "b", "left")
     above = stored(more.select(F.coalesce("ca", "a").alias("a"), F.coalesce("cb", "b").alias("b")).filter("a <> b").distinct(), "rest-links")
     top = components(above).select(F.col("v").alias("c"), F.col("c").alias("top"))
