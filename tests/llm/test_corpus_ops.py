@@ -373,3 +373,15 @@ def test_pipeline_stages(spark, sf):
         seen = after
     out = corpus_pipeline.STAGES[-1][1](spark, seen, sf)
     assert {r.doc_id for r in out.select("doc_id").distinct().collect()} == {r.doc_id for r in seen.select("doc_id").collect()}
+
+
+def test_components_of_a_long_chain(spark):
+    """A chain whose ids are shuffled, two rings, a star and a link of a vertex to itself; labels are finished."""
+    from cutloom.llm.graphs import components
+
+    ids = (np.random.default_rng(4).permutation(2000) + 10_000).tolist()
+    links = list(zip(ids[:-1], ids[1:], strict=True)) + [(100 + i, 100 + (i + 1) % 40) for i in range(40)] + [(200 + i, 200 + (i + 1) % 3) for i in range(3)]
+    links += [(350, 300 + i) for i in range(100)] + [(7, 7)]
+    want = dict.fromkeys(ids, 10_000) | {100 + i: 100 for i in range(40)} | {200 + i: 200 for i in range(3)} | {300 + i: 300 for i in range(100)} | {7: 7}
+    assert {r.v: r.c for r in components(spark.createDataFrame(links, "a long, b long")).collect()} == want
+    assert components(spark.createDataFrame([], "a long, b long")).count() == 0
