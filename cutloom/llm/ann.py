@@ -132,7 +132,7 @@ def clean(vectors: DataFrame, id_col: str, vec_col: str) -> DataFrame:
 def fit(rows: DataFrame, sample_rows: int = SAMPLE_ROWS, wanted: float = WANTED_RECALL, top: int = TOP) -> Index | None:
     """Index over clean() rows, learned from a hash sample of at most about sample_rows vectors."""
     n = rows.count()
-    got = rows.filter(hash_sample(F.col("vec_id"), sample_rate(rows, sample_rows))).orderBy("vec_id").limit(2 * sample_rows).toPandas()
+    got = rows.filter(hash_sample(F.col("vec_id"), sample_rate(rows, sample_rows))).dropDuplicates().orderBy("vec_id", "x").limit(2 * sample_rows).toPandas()
     if not len(got):
         return None
     dims = got["x"].map(len)
@@ -179,13 +179,15 @@ def search(rows: DataFrame, queries: DataFrame, index: Index | None, top: int =
     fitting = rows.filter(F.size("x") == index.dim)
     placed = stored(fitting.mapInArrow(place, "vec_id long, x array<double>, part int"), "ann-placed")
     counts = {r.part: r.n for r in placed.groupBy("part").agg(F.count("*").alias("n")).collect()}  # at most 1024
-    held = np.array([counts.get(p, 0) for p in range(index.parts)])
+    # ids, not rows, and each in the first of its parts only: no more than the ids that any choice of parts holds
+    homes = {r.part: r.n for r in placed.groupBy("vec_id").agg(F.min("part").alias("part")).groupBy("part").agg(F.count("*").alias("n")).collect()}
+    held = np.array([homes.get(p, 0) for p in range(index.parts)])
 
     def route(batches):
         own = state.value
         for batch in batches:
             order = own.router.ranked(_matrix(batch.column(1), own.dim))
-            enough = (np.cumsum(held[order], axis=1) > top).argmax(axis=1) + 1  # all parts, if there are too few rows
+            enough = (np.cumsum(held[order], axis=1) > top).argmax(axis=1) + 1  # all parts, if there are too few ids
             enough = np.where(held.sum() > top, enough, own.parts)
             n = np.maximum(m, enough)
             pick = [o[:k].astype(np.int32) for o, k in zip(order, n, strict=True)]
@@ -207,17 +209,22 @@ def search(rows: DataFrame, queries: DataFrame, index: Index | None, top: int =
         own = state.value
         x, q = _matrix(vectors.column("x"), own.dim), _matrix(asks.column("q"), own.dim)
         ids, qids = vectors.column("vec_id").to_numpy(), asks.column("query_id").to_numpy()
+        order = np.argsort(ids, kind="stable")
+        x, ids = x[order], ids[order]
+        starts = np.flatnonzero(np.concatenate([[True], ids[1:] != ids[:-1]]))  # the rows of an id count once, with the best
         out: list[tuple[np.ndarray, ...]] = []
         for i in range(0, len(q), 128):
             s = q[i : i + 128] @ x.T
             s[qids[i : i + 128, None] == ids[None, :]] = -np.inf
-            k = min(top, len(ids))
-            floor = np.partition(s, len(ids) - k, axis=1)[:, len(ids) - k]
+            by_id = s if len(starts) == len(ids) else np.maximum.reduceat(s, starts, axis=1)
+            k = min(top, len(starts))
+            floor = np.partition(by_id, len(starts) - k, axis=1)[:, len(starts) - k]
             for j in range(len(s)):
                 # candidates by the fast product, with room for its rounding; the reported score is summed in one fixed way
                 near = np.flatnonzero((s[j] >= floor[j] - 1e-9 * (1 + abs(floor[j]))) & (s[j] > -np.inf))
                 score = (x[near] * q[i + j]).sum(axis=1)
-                best = np.lexsort((ids[near], -score))[:top]
+                best = np.lexsort((ids[near], -score))
+                best = best[np.sort(np.unique(ids[near][best], return_index=True)[1])][:top]
                 out.append((np.full(len(best), qids[i + j]), ids[near][best], score[best]))
         a, b, c = (np.concatenate([o[t] for o in out]) for t in range(3))
         return pa.table({"query_id": a.astype(np.int64), "vec_id": b.astype(np.int64), "score": c.astype(float)})

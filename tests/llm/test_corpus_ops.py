@@ -385,3 +385,21 @@ def test_components_of_a_long_chain(spark):
     want = dict.fromkeys(ids, 10_000) | {100 + i: 100 for i in range(40)} | {200 + i: 200 for i in range(3)} | {300 + i: 300 for i in range(100)} | {7: 7}
     assert {r.v: r.c for r in components(spark.createDataFrame(links, "a long, b long")).collect()} == want
     assert components(spark.createDataFrame([], "a long, b long")).count() == 0
+
+
+def test_repeated_ids_displace_no_neighbour(spark):
+    """Every row twice, one id fifty times and one with two vectors: the neighbours are those of the distinct ids."""
+    rng = np.random.default_rng(6)
+    x = rng.standard_normal((400, 8))
+    other = rng.standard_normal(8)
+    rows = [(i, v.tolist()) for i, v in enumerate(x)]
+    table = ann.clean(spark.createDataFrame(rows * 2 + rows[3:4] * 50 + [(5, other.tolist())], "id long, vec array<double>"), "id", "vec")
+    index = ann.fit(table)
+    got = defaultdict(list)
+    for r in ann.search(table, ann.clean(spark.createDataFrame(rows[10:60], "id long, vec array<double>"), "id", "vec"), index, probes=index.parts).orderBy("query_id", "rank").collect():
+        got[r.query_id].append(r.vec_id)
+    for q in range(10, 60):
+        s = x @ x[q]
+        s[5] = max(s[5], other @ x[q])
+        s[q] = -np.inf
+        assert got[q] == np.lexsort((np.arange(400), -s))[:20].tolist()
