@@ -403,3 +403,11 @@ def test_repeated_ids_displace_no_neighbour(spark):
         s[5] = max(s[5], other @ x[q])
         s[q] = -np.inf
         assert got[q] == np.lexsort((np.arange(400), -s))[:20].tolist()
+
+
+def test_score_does_not_depend_on_hot_words(spark, docs, monkeypatch):
+    path = queries.vocabulary("byte_bpe_50k.json")
+    whole = {r.doc_id: r.score for r in lm.score(docs, path).collect()}
+    monkeypatch.setattr(lm, "HOT_WORDS", 5)
+    got = {r.doc_id: r.score for r in lm.score(docs, path).collect()}
+    assert got.keys() == whole.keys() and all(abs(got[i] - s) < 1e-6 * abs(s) for i, s in whole.items())
