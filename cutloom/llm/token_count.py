@@ -7,9 +7,16 @@ along its path. The last token of a prefix is the one suffix entry that may foll
 under the merge rules; both facts are about BPE itself and keep the count equal to the library's. States and
 transitions are made when first met and interned, so the machine stays deterministic and finite.
 
-A text is cut into chunks at any place. Each chunk gives a map (open head, tokens of whole words, open tail)
-that says what it does for every state it may be entered in; two maps compose by closing tail + head, which is
-associative, so the maps of a text are combined by a balanced scan.
+A text's transducer puts a front end before that: it lower-cases, tells letters, digits and other signs apart, and
+closes words where the library's split pattern does (an apostrophe waits until the next characters decide whether
+it begins a contraction). Its state is (what the front end waits for, the word machine's state, the symbol held
+back until it is known whether it ends a word); white space leads to the start state from everywhere.
+
+A text is cut into chunks. A chunk's state map says, for every state it may be entered in, the state it is left in
+and the tokens counted on the way: up to the first white space that depends on the entry (the head is run from it),
+after it the count and the exit state are fixed. Maps compose associatively, and those of a text are joined in
+log(chunks) rounds by the up-sweep of a parallel prefix scan, whose root is all that a count needs. Chunks begin at ASCII characters, which no normalisation joins to
+what stands before them.
 
 Defined results: a null or empty text has 0 bytes and 0 tokens; repeated rows are counted each; an empty table
 gives no rows; other columns are never read.
@@ -18,9 +25,9 @@ gives no rows; other columns are never read.
 from __future__ import annotations
 
 import json
-import unicodedata
 from collections.abc import Iterator
 from functools import lru_cache
+from typing import NamedTuple
 
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -112,17 +119,16 @@ class CountTransducer:
             self.steps.append({})
         return number, gain
 
-    def count(self, symbols: list[str]) -> int:
+    def move(self, state: int, symbol: str) -> tuple[int, int]:
+        move = self.steps[state].get(symbol)
+        if move is None:
+            move = self.steps[state][symbol] = self.step(state, symbol)
+        return move
+
+    def trim(self) -> None:
+        """Forget all states when they are too many; only between texts, since states are numbers."""
         if len(self.states) > MEMO_STATES:
             self.clear()
-        state = total = 0
-        for s in symbols:
-            move = self.steps[state].get(s)
-            if move is None:
-                move = self.steps[state][s] = self.step(state, s)
-            state, gain = move
-            total += gain
-        return total
 
 
 class WordMemo(dict):
@@ -139,63 +145,146 @@ class WordMemo(dict):
         return n
 
 
+#: The contractions that the split pattern keeps as words, after a word has ended.
+CONTRACTIONS = ("'s", "'t", "'re", "'ve", "'m", "'ll", "'d")
+
+#: (what the front end waits for, state of the word machine, symbol held back)
+State = tuple[str, int, str]
+START: State = ("", 0, "")
+
+
+class StateMap(NamedTuple):
+    """What a chunk does to any state it is entered in: run the head, then count `inside` tokens and leave in `exit`.
+
+    Without white space in the chunk (exit None) all of it is head.
+    """
+
+    head: str
+    inside: int
+    exit: State | None
+
+
+class Kinds(dict):
+    """Letter, digit or other sign: what the library's own splitter makes of each character."""
+
+    def __init__(self, pieces):
+        super().__init__()
+        self.pieces = pieces
+
+    def __missing__(self, c: str) -> str:
+        self[c] = kind = "L" if len(self.pieces("a" + c)) == 1 else "N" if len(self.pieces("!" + c)) == 2 else "P"
+        return kind
+
+
 class TextCounter:
     """Counts of whole texts as the tokenizers library gives them for a lower-casing word-end BPE file."""
 
     def __init__(self, path: str):
         import regex
+        from tokenizers import Tokenizer
 
-        spec = json.load(open(path, encoding="utf-8"))
+        library, spec = Tokenizer.from_file(path), json.load(open(path, encoding="utf-8"))
         model = spec["model"]
         self.machine = CountTransducer(model["vocab"], model["merges"], model["end_of_word_suffix"] or "")
+        self.normal = library.normalizer.normalize_str
+        self.kinds = Kinds(library.pre_tokenizer.pre_tokenize_str)
         shown = [*range(33, 127), *range(161, 173), *range(174, 256)]  # bytes that stand for themselves
         hidden = iter(range(256, 512))
         self.sign = [chr(b) if b in set(shown) else chr(next(hidden)) for b in range(256)]
-        split = next(p["pattern"]["Regex"] for p in spec["pre_tokenizer"]["pretokenizers"] if p["type"] == "Split")
-        self.words = regex.compile(split)
+        self.waits = {c[:k] for c in CONTRACTIONS for k in range(1, len(c))}
         self.special = regex.compile("|".join(regex.escape(t["content"]) for t in spec["added_tokens"]))
         # str.split() also splits at the four separators U+001C..1F, which are no white space to the library
         self.odd = regex.compile(r"[\x1c-\x1f]")
         self.gap = regex.compile(r"\s+")
-        self.pieces = WordMemo(self._piece)
-        self.runs = WordMemo(self._run)
-
-    def _piece(self, piece: str) -> int:
-        signs = [self.sign[b] for b in piece.encode()]
-        signs[-1] += self.machine.suffix
-        return self.machine.count(signs)
-
-    def _run(self, run: str) -> int:
-        """A run without white space: normalise, split, count."""
-        if not run.isascii():
-            run = unicodedata.normalize("NFC", run).replace("\u03a3", "\u03c3")  # lower-casing goes by single characters
-        return sum(map(self.pieces.__getitem__, self.words.findall(run.lower())))
-
-    def _chunk(self, part: str) -> tuple[str, int, str | None]:
-        """(head, tokens of the whole runs inside, tail); tail None: no white space, the chunk is all head."""
-        runs = self.gap.split(part) if self.odd.search(part) else None
-        if runs is None:
-            runs = part.split()
-            if not runs:
-                return ("", 0, "") if part else ("", 0, None)
-            if part[0].isspace():
+        self.place = regex.compile(r"[\x00-\x7f]")
+        self.runs = WordMemo(lambda run: self.closed(*self.advance(START, self.normalised(run))))
+
+    def normalised(self, run: str) -> str:
+        return run.lower() if run.isascii() else self.normal(run)
+
+    def advance(self, state: State, run: str) -> tuple[State, int]:
+        """State after the characters of a run without white space, and the tokens counted on the way."""
+        (wait, at, held), total = state, 0
+        steps, suffix, kinds = self.machine.move, self.machine.suffix, self.kinds
+        for c in run:
+            kind = kinds[c]
+            if wait[:1] == "'":
+                if wait + c in CONTRACTIONS:
+                    for s in (held, *wait[1:]):
+                        at, gain = steps(at, s)
+                        total += gain
+                    total += steps(at, c + suffix)[1]
+                    wait, at, held = START
+                    continue
+                if wait + c in self.waits:
+                    wait += c
+                    continue
+                if len(wait) > 1:  # no contraction: the apostrophe was a word, its letter begins the next
+                    total += steps(at, held + suffix)[1]
+                    at, held, wait = 0, wait[1], "L"
+                else:
+                    wait = "P"
+            if held and (kind != wait or kind == "N"):
+                total += steps(at, held + suffix)[1]
+                at, held = 0, ""
+            wait = "'" if c == "'" and not held else kind
+            for b in c.encode():
+                if held:
+                    at, gain = steps(at, held)
+                    total += gain
+                held = self.sign[b]
+        return (wait, at, held), total
+
+    def closed(self, state: State, total: int = 0) -> int:
+        """total, and the tokens that an end of the text or white space adds to a state."""
+        wait, at, held = state
+        if not held:
+            return total
+        total += self.machine.move(at, held + self.machine.suffix)[1]
+        return total + (self.machine.move(0, wait[1] + self.machine.suffix)[1] if wait[:1] == "'" and len(wait) > 1 else 0)
+
+    def state_map(self, chunk: str) -> StateMap:
+        if self.odd.search(chunk):
+            runs = self.gap.split(chunk)
+        else:
+            runs = chunk.split()
+            if not runs or chunk[0].isspace():
                 runs.insert(0, "")
-            if part[-1].isspace():
+            if chunk and chunk[-1].isspace():
                 runs.append("")
         if len(runs) == 1:
-            return runs[0], 0, None
-        return runs[0], sum(map(self.runs.__getitem__, runs[1:-1])), runs[-1]
-
-    def _join(self, a: tuple, b: tuple) -> tuple:
-        """Composition of two chunk maps."""
-        if a[2] is None:
-            return (a[0] + b[0], b[1], b[2])
-        if b[2] is None:
-            return (a[0], a[1], a[2] + b[0])
-        return (a[0], a[1] + b[1] + self.count_run(a[2] + b[0]), b[2])
-
-    def count_run(self, run: str) -> int:
-        return self.runs[run] if run else 0
+            return StateMap(self.normalised(runs[0]), 0, None)
+        state, total = self.advance(START, self.normalised(runs[-1]))
+        return StateMap(self.normalised(runs[0]), sum(map(self.runs.__getitem__, runs[1:-1])) + total, state)
+
+    def compose(self, a: StateMap, b: StateMap) -> StateMap:
+        """First a, then b."""
+        if a.exit is None:
+            return StateMap(a.head + b.head, b.inside, b.exit)
+        state, total = self.advance(a.exit, b.head)
+        if b.exit is None:
+            return StateMap(a.head, a.inside + total, state)
+        return StateMap(a.head, a.inside + self.closed(state, total) + b.inside, b.exit)
+
+    def enter(self, state: State, chunk: StateMap) -> tuple[State, int]:
+        """Exit state and tokens of a chunk for a state it is entered in."""
+        state, total = self.advance(state, chunk.head)
+        return (state, total) if chunk.exit is None else (chunk.exit, self.closed(state, total) + chunk.inside)
+
+    def composed(self, maps: list[StateMap]) -> StateMap:
+        """Map of all chunks: neighbours are joined in log(chunks) rounds, the up-sweep of a prefix scan."""
+        while len(maps) > 1:
+            maps = [self.compose(*maps[i : i + 2]) if i + 1 < len(maps) else maps[i] for i in range(0, len(maps), 2)]
+        return maps[0]
+
+    def chunks(self, text: str, chunk_chars: int) -> list[str]:
+        out, at = [], 0
+        while at < len(text):
+            cut = self.place.search(text, at + chunk_chars)
+            end = cut.start() if cut else len(text)
+            out.append(text[at:end])
+            at = end
+        return out
 
     def count(self, text: str, chunk_chars: int = CHUNK_CHARS) -> int:
         total, at = 0, 0
@@ -205,10 +294,11 @@ class TextCounter:
         return total + self._count(text[at:] if at else text, chunk_chars)
 
     def _count(self, text: str, chunk_chars: int) -> int:
-        maps = [self._chunk(text[i : i + chunk_chars]) for i in range(0, len(text), chunk_chars)]
-        while len(maps) > 1:  # balanced scan
-            maps = [self._join(*maps[i : i + 2]) if i + 1 < len(maps) else maps[i] for i in range(0, len(maps), 2)]
-        return sum(m[1] + self.count_run(m[0]) + self.count_run(m[2] or "") for m in maps)
+        if not text:
+            return 0
+        self.machine.trim()
+        whole = self.composed([self.state_map(c) for c in self.chunks(text, chunk_chars)])
+        return self.closed(*self.enter(START, whole))
 
 
 @lru_cache(maxsize=2)
