@@ -62,21 +62,67 @@ class BestFit:
         return bin_id, self.capacity - free
 
 
-def byte_bpe(path: str):
+#: Longest run of white space that the encoder's split pattern is given; its matcher needs stack for such a run.
+LONG_GAP = 512
+
+
+class ByteBpe:
     """Encoder for a byte-level BPE vocabulary file in the tokenizers library's JSON form.
 
     The merge rules and split pattern are the file's; the ids are those of the library (tests compare them).
-    Special strings inside a text become their ids, as is the library's default.
+    Special strings inside a text become their ids, as is the library's default. The pattern makes one piece of a
+    run of white space, without its last character if text follows; long runs are cut out here and encoded as
+    such a piece, since the matcher fails on them.
     """
-    import tiktoken
 
-    spec = json.load(open(path, encoding="utf-8"))
-    shown = [*range(33, 127), *range(161, 173), *range(174, 256)]  # bytes that stand for themselves
-    back = {chr(b): b for b in shown} | {chr(256 + i): b for i, b in enumerate(b for b in range(256) if b not in shown)}
-    special = {t["content"]: t["id"] for t in spec["added_tokens"]}
-    ranks = {bytes(back[c] for c in word): i for word, i in spec["model"]["vocab"].items() if word not in special}
-    pattern = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-    return tiktoken.Encoding("byte_bpe", pat_str=pattern, mergeable_ranks=ranks, special_tokens=special)
+    def __init__(self, path: str):
+        import regex
+        import tiktoken
+
+        spec = json.load(open(path, encoding="utf-8"))
+        shown = [*range(33, 127), *range(161, 173), *range(174, 256)]  # bytes that stand for themselves
+        back = {chr(b): b for b in shown} | {chr(256 + i): b for i, b in enumerate(b for b in range(256) if b not in shown)}
+        special = {t["content"]: t["id"] for t in spec["added_tokens"]}
+        ranks = {bytes(back[c] for c in word): i for word, i in spec["model"]["vocab"].items() if word not in special}
+        pattern = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
+        self.coder = tiktoken.Encoding("byte_bpe", pat_str=pattern, mergeable_ranks=ranks, special_tokens=special)
+        self.n_vocab = self.coder.n_vocab
+        self.special = tuple(special)
+        self.long_gap = regex.compile(rf"\p{{White_Space}}{{{LONG_GAP},}}+")
+
+    def _parts(self, text: str, ends: tuple[str, ...]) -> Iterator[tuple[str, bool]]:
+        """(part, whether it is one piece of white space) of a text, in order; a run before one of `ends` is whole."""
+        at = 0
+        if len(text) >= LONG_GAP:
+            for m in self.long_gap.finditer(text):
+                last = m.end() - (m.end() < len(text) and not text.startswith(ends, m.end()))
+                yield text[at : m.start()], False
+                yield text[m.start() : last], True
+                at = last
+        yield (text[at:] if at else text), False
+
+    def encode(self, text: str, special: bool = True) -> np.ndarray:
+        """Ids of a text; special strings are plain text unless `special`."""
+        whole = self.coder.encode_to_numpy
+        allowed, none, ends = ("all", (), self.special) if special else (set(), (), ())
+        parts = [np.array(self.coder._encode_single_piece(p.encode()), dtype="<u4") if gap else whole(p, allowed_special=allowed, disallowed_special=none) for p, gap in self._parts(text, ends)]
+        return (np.concatenate(parts) if len(parts) > 1 else parts[0]).astype("<u4", copy=False)
+
+    def encode_word(self, word: str) -> list[int]:
+        """Ids of a short text in which special strings are plain text."""
+        return self.coder.encode_ordinary(word) if len(word) < LONG_GAP else self.encode(word, special=False).tolist()
+
+
+    def starts(self) -> np.ndarray:
+        """Which ids begin with a space; the id after the last, which ends a text, counts as one."""
+        held = {word: self.coder.encode_single_token(word) for word in self.coder.token_byte_values()}
+        out = np.zeros(self.n_vocab + 1, bool)
+        out[[i for word, i in held.items() if word.startswith(b" ")] + [self.n_vocab]] = True
+        return out
+
+
+def byte_bpe(path: str) -> ByteBpe:
+    return ByteBpe(path)
 
 
 def pieces(n_ids: int, capacity: int) -> list[tuple[int, int]]:
@@ -99,7 +145,7 @@ def pack(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col: str
             cols: list[list] = [[] for _ in range(7)]
             kept = []
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                ids = np.concatenate([encoder.encode_to_numpy(text, allowed_special="all").astype("<u4"), end])
+                ids = np.concatenate([encoder.encode(text), end])
                 for k, (start, length) in enumerate(pieces(len(ids), capacity)):
                     bin_id, offset = packer.place(length)
                     part = ids[start : start + length]
