@@ -60,3 +60,19 @@ def sample_rate(spark_df: DataFrame, wanted: int) -> float:
 def hash_sample(key: Column, rate: float) -> Column:
     """Row filter that keeps about `rate` of the keys, the same ones in every run."""
     return F.pmod(F.xxhash64(key), F.lit(1_000_000)) < int(rate * 1_000_000)
+
+
+def largest(df: DataFrame, key: str, limit: int, *ties: str) -> DataFrame:
+    """The `limit` rows with the largest positive key (ties by `ties`, smaller first).
+
+    Counts of the key by logarithmic steps come first, so that only rows at or above the step in which the limit
+    is reached are sorted, and not `limit` rows of every task.
+    """
+    step = F.floor(F.log2(F.col(key)) * 16)
+    steps = df.groupBy(step.alias("step")).agg(F.count("*").alias("n")).orderBy(F.desc("step")).collect()  # a thousand rows or so
+    seen, cut = 0, None
+    for r in steps:
+        seen, cut = seen + r["n"], r["step"]
+        if seen >= limit:
+            break
+    return df.filter(step >= F.lit(cut if cut is not None else 0)).orderBy(F.desc(key), *ties).limit(limit)

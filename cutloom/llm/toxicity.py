@@ -2,8 +2,10 @@
 
 Features are the distinct words of a text (stripped of outer punctuation, lower-cased, hashed) and their
 beginnings and ends, which compounds share. Only features whose rate differs between the labels beyond chance
-take part, besides identity terms. For each training text that names an identity group, copies with the term swapped for others are made, and the squared
-change of the raw score is a penalty, so that naming a group does not move the score by itself.
+take part. For each training text that names an identity group, copies with the term swapped for the others of its
+kind are made. The copy's whole feature set (word, beginnings and ends, less what the rest of the text has anyway)
+is compared with the text's own, and the squared change of the raw score is a penalty, so that naming a group does
+not move the score by itself.
 
 The classifier is fitted on a bounded hash sample of labelled rows (TRAIN_ROWS); every whole text is scored.
 
@@ -16,14 +18,15 @@ never read.
 from __future__ import annotations
 
 import zlib
-from collections.abc import Iterator
+from collections import Counter
+from collections.abc import Iterator, Mapping
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import fold, hash_sample, sample_rate, small_side, stored, text_or_empty
+from .common import fold, hash_sample, largest, sample_rate, small_side, stored, text_or_empty
 
 TRAIN_ROWS = 20_000
 HASH_BITS = 22
@@ -76,55 +79,72 @@ class Codes(dict):
         return codes
 
     def of(self, text: str) -> set[int]:
-        return set().union(*filter(None, map(self.__getitem__, set(text.split()))))
+        return self.of_words(set(text.split()))
 
+    def of_words(self, raw: set[str]) -> set[int]:
+        return set().union(*filter(None, map(self.__getitem__, raw)))
 
-def swaps() -> dict[int, list[int]]:
-    """Each identity feature with the features it is swapped for."""
-    return {_code(t): [_code(o) for o in group if o != t] for group in IDENTITY_TERMS.values() for t in group}
+
+#: Each identity term with the terms it is swapped for.
+SWAPS = {t: [o for o in group if o != t] for group in IDENTITY_TERMS.values() for t in group}
+
+
+def swap_changes(text: str, codes: Codes) -> list[tuple[tuple[int, ...], tuple[int, ...]]]:
+    """(features lost, features won) of each copy of a text in which one identity term stands for another."""
+    raw = set(text.split())
+    named: dict[str, set[str]] = {}
+    for w in raw:
+        if (bare := w.strip(_EDGE).lower()) in SWAPS:
+            named.setdefault(bare, set()).add(w)
+    out = []
+    for term, spelled in named.items():
+        rest, own = codes.of_words(raw - spelled), set(codes[term])
+        for other in SWAPS[term]:
+            lost, won = own - rest, set(codes[other]) - rest
+            if lost != won:
+                out.append((tuple(sorted(lost - won)), tuple(sorted(won - lost))))
+    return out
 
 
 class CounterfactualLogit:
     """Sparse logistic regression; weights {feature: weight} and intercept."""
 
-    def __init__(self, penalty: float = 5.0, l2: float = 1e-4, steps: int = 300, rate: float = 0.08):
+    def __init__(self, penalty: float = 50.0, l2: float = 1e-4, steps: int = 400, rate: float = 0.08):
         self.penalty, self.l2, self.steps, self.rate = penalty, l2, steps, rate
         self.weights: dict[int, float] = {}
         self.bias = 0.0
 
-    def fit(self, rows: list[np.ndarray], y: np.ndarray) -> CounterfactualLogit:
+    def fit(self, rows: list[np.ndarray], y: np.ndarray, changes: Mapping[tuple, int] | None = None) -> CounterfactualLogit:
+        """rows: features of each text; changes: how many swapped copies lose and win the features of a key."""
         prior = (y.sum() + 1) / (len(y) + 2)
         self.bias = float(np.log(prior / (1 - prior)))
         if not len(y) or y.min() == y.max():
             return self
+        kinds = sorted(changes or {})
         flat, owner = np.concatenate(rows).astype(np.int64), np.repeat(np.arange(len(rows)), [len(r) for r in rows])
-        used, at, n = np.unique(flat, return_inverse=True, return_counts=True)
-        named = swaps()
-        col = at
-        index = {int(c): i for i, c in enumerate(used)}
-        # for a row that names term t, each swap t -> o changes the raw score by w[o] - w[t]
-        pairs = [(index[t], index.get(o, -1)) for t, others in named.items() if t in index for o in others]
-        times = [int(n[a]) for a, _ in pairs]
-        pa_, pb = (np.array([p[i] for p in pairs], dtype=int) for i in (0, 1))
-        share = np.array(times, float) / max(1, len(y))
-        w, b = np.zeros(len(used) + 1), self.bias  # the last weight stays 0: a swap to a word never seen
+        # a row of the swap matrix is one kind of copy: +1 at each feature won, -1 at each lost
+        moved = np.array([c for lost, won in kinds for c in (*lost, *won)], dtype=np.int64)
+        sign = np.array([x for lost, won in kinds for x in (-1.0,) * len(lost) + (1.0,) * len(won)])
+        copy = np.repeat(np.arange(len(kinds)), [len(lost) + len(won) for lost, won in kinds])
+        times = np.array([changes[k] for k in kinds], float) / len(y) if kinds else np.empty(0)
+        used, at = np.unique(np.concatenate([flat, moved]), return_inverse=True)
+        col, swap_col = at[: len(flat)], at[len(flat) :]
+        w, b = np.zeros(len(used)), self.bias
         m, v = np.zeros(len(w) + 1), np.zeros(len(w) + 1)
         for step in range(1, self.steps + 1):
             raw = b + np.bincount(owner, w[col], len(y))
             gap = (1 / (1 + np.exp(-raw)) - y) / len(y)
             g = np.append(np.bincount(col, gap[owner], len(w)), gap.sum())
             g[:-1] += self.l2 * w
-            if len(pairs):
-                d = 2 * self.penalty * share * (w[pa_] - w[pb])
-                np.add.at(g, pa_, d)
-                np.add.at(g, np.where(pb < 0, len(w) - 1, pb), -d)
+            if kinds:
+                change = np.bincount(copy, sign * w[swap_col], len(kinds))
+                g[:-1] += np.bincount(swap_col, sign * (2 * self.penalty * times * change)[copy], len(w))
             m, v = 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
-            move = self.rate * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-9)
+            move = self.rate * min(1.0, 2 * (1 - step / self.steps)) * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-9)
             w -= move[:-1]
             b -= move[-1]
-            w[-1] = 0.0
         self.bias = float(b)
-        self.weights = {int(c): float(x) for c, x in zip(used, w, strict=False) if abs(x) > 1e-3}
+        self.weights = {int(c): float(x) for c, x in zip(used, w, strict=True) if abs(x) > 1e-3}
         return self
 
     def score(self, codes: set[int]) -> float:
@@ -159,9 +179,22 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", rows: int = TR
     seen = coder(None).select(F.explode("codes").alias("code"), (F.col("y") == 1).cast("int").alias("y")).groupBy("code").agg(F.count("*").alias("k"), F.sum("y").alias("hits"))
     rate = F.col("k") / n
     z = F.abs(F.col("hits") / ones - (F.col("k") - F.col("hits")) / (n - ones)) / F.sqrt(F.greatest(F.lit(1e-12), rate * (1 - rate)) * (1 / ones + 1 / (n - ones)))
-    best = seen.filter("k >= 5").withColumn("z", z).filter(F.col("z") >= LEAST_Z).orderBy(F.desc("z"), "code").limit(MAX_FEATURES).collect()
-    got = coder({r.code for r in best} | set(swaps())).toPandas().sort_values("doc_id", kind="stable")
-    return CounterfactualLogit().fit([np.asarray(c, dtype=np.int64) for c in got["codes"]], (got["y"].to_numpy() == 1).astype(float))
+    best = seen.filter("k >= 5").withColumn("z", z).filter(F.col("z") >= LEAST_Z)
+    best = largest(stored(best, "toxicity-features"), "z", MAX_FEATURES, "code").collect()
+    keep = {r.code for r in best}
+
+    def swapped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Kinds of swapped copies, with their number; counted in each task."""
+        codes, seen = Codes(keep), Counter()
+        for batch in batches:
+            for text in batch.column(0).to_pylist():
+                seen.update(swap_changes(text, codes))
+        yield pa.RecordBatch.from_arrays([pa.array([list(k[i]) for k in seen], pa.list_(pa.int32())) for i in (0, 1)] + [pa.array(list(seen.values()), pa.int64())], ["lost", "won", "n"])
+
+    kinds = known.select("text").mapInArrow(swapped, "lost array<int>, won array<int>, n long").groupBy("lost", "won").agg(F.sum("n").alias("n")).collect()
+    got = coder(keep).toPandas().sort_values("doc_id", kind="stable")
+    changes = {(tuple(r.lost), tuple(r.won)): r.n for r in kinds}
+    return CounterfactualLogit().fit([np.asarray(c, dtype=np.int64) for c in got["codes"]], (got["y"].to_numpy() == 1).astype(float), changes)
 
 
 def score(docs: DataFrame, model: CounterfactualLogit, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
