@@ -114,6 +114,38 @@ def test_token_counts(docs, empty):
     assert token_count.count_tokens(empty, path).count() == 0
 
 
+def test_token_counts_of_every_character():
+    """Each code point between two letters, against the library; of the planes without letters every 97th."""
+    from tokenizers import Tokenizer
+
+    path = queries.vocabulary("word_bpe_49k.json")
+    machine, library = token_count.counter(path), Tokenizer.from_file(path)
+    texts = ["a" + chr(c) + "b" for c in range(0x110000) if not 0xD800 <= c < 0xE000 and (c < 0x2000 or c % 7 == 0 and c < 0x20000 or 0xA700 <= c < 0xAC00 or c % 97 == 0)]
+    want = [len(e.ids) for e in library.encode_batch(texts, add_special_tokens=False)]
+    assert [t for t, n in zip(texts, want, strict=True) if machine.count(t) != n] == []
+
+
+@pytest.mark.parametrize("seed", range(8))
+def test_state_maps_are_associative(seed):
+    """Any grouping of the chunks' maps gives the same exit state and count, which are those of the library."""
+    from tokenizers import Tokenizer
+
+    rng, path = np.random.default_rng(seed), queries.vocabulary("word_bpe_49k.json")
+    machine, library = token_count.counter(path), Tokenizer.from_file(path)
+    text = "".join(rng.choice(["a", "b", "the", "'", "'re", "'v", "1", " ", "  ", ".", "é", "\u0301", "日", "\x1c", "S", "'LL", "Ƛ", "\n"], 80))
+    maps = [machine.state_map(c) for c in machine.chunks(text, 3)]
+    left = maps[0]
+    for m in maps[1:]:
+        left = machine.compose(left, m)
+    right = maps[-1]
+    for m in maps[-2::-1]:
+        right = machine.compose(m, right)
+    assert machine.enter(token_count.START, left) == machine.enter(token_count.START, right) == machine.enter(token_count.START, machine.composed(maps))
+    assert machine.closed(*machine.enter(token_count.START, left)) == machine.count(text) == len(library.encode(text, add_special_tokens=False).ids)
+    entered = machine.advance(token_count.START, "don'")[0]
+    assert machine.closed(*machine.enter(entered, left)) + 1 == len(library.encode("don'" + text, add_special_tokens=False).ids) or not text[0].isascii()
+
+
 @pytest.mark.parametrize("text", ["don't it's we've I'LL 12 3a4", "\x1cfoo\x1d bar ΑΣ ΟΔΟΣ İ ½ ² Ⅷ x", "日本語テキスト 🙂🙂 Å", "a" * 300, "<|endoftext|>a<|startoftext|>", "line\x85nel __ ''"])
 def test_chunk_maps_compose(text):
     from tokenizers import Tokenizer
@@ -148,6 +180,37 @@ def test_packing(docs, empty):
     assert packing.pack(empty, path).count() == 0
 
 
+@pytest.mark.parametrize("text", [" " * 2_000_000, "\n" * 2_000_000 + "x", "\u00a0" * 1_000_000, "a" + "\u2003 " * 600_000 + "<|endoftext|>b", " " * 600 + "<|endoftext|>" + "\t" * 600])
+def test_long_white_space_has_the_librarys_ids(text):
+    from tokenizers import Tokenizer
+
+    path = queries.vocabulary("byte_bpe_50k.json")
+    assert packing.byte_bpe(path).encode(text).tolist() == Tokenizer.from_file(path).encode(text, add_special_tokens=False).ids
+
+
+def test_best_fit_against_a_plain_search():
+    """Bins are those of a search through all open bins: the fullest that fits, else a new one after closing the fullest."""
+    rng = np.random.default_rng(3)
+    fit, free, order = packing.BestFit(100, 7), {}, 0
+    for n in rng.integers(1, 101, 3000).tolist():
+        fitting = [f for f, _, _ in free.values() if f >= n]
+        got, at = fit.place(n)
+        if fitting:
+            assert free[got][0] == min(fitting) and at == 100 - free[got][0]
+        else:
+            if len(free) == 7:
+                fullest = min(f for f, _, _ in free.values())
+                gone = [b for b in free if free[b][0] == fullest and b not in {x for bins in fit.by_free for x in bins}]
+                assert len(gone) == 1
+                del free[gone[0]]
+            assert got not in free and at == 0
+        left = (free.pop(got)[0] if got in free else 100) - n
+        if left:
+            free[got] = (left, got, order)
+        order += 1
+        assert {b: f for b, (f, _, _) in free.items()} == {b: f for f, bins in enumerate(fit.by_free) for b in bins}
+
+
 def test_best_fit_bounds():
     rng = np.random.default_rng(1)
     pieces = rng.integers(1, 2049, 4000).tolist()
@@ -190,15 +253,66 @@ def test_pii_query(spark, docs, empty, sf):
     assert pii.find_spans(empty, *pii.fit(empty)).count() == 0
 
 
-def test_pii_adds_spans():
-    """Trees that know the format of phones add one that the base pattern misses, and touch nothing else."""
-    texts = [f"call now +1 ({200 + i}) 555-{1000 + i} or code {i:04d} of {i * 7}" for i in range(80)]
-    table = [(float(pii._matches(k, s, e, pii.base_spans(t))), *pii.features(t, k, s, e)) for t in texts for k, s, e in pii.candidates(t)]
-    x = np.array(table)
-    model = BoostedTrees().fit(x[:, 1:], x[:, 0])
-    text = "call now 1 (202) 555-0143 or code 0007 of 49"
-    assert pii.base_spans(text)["phone"] == []
-    assert [(k, text[s:e]) for k, s, e in pii.added_spans(text, pii.base_spans(text), model, {"phone": 0.5})] == [("phone", "1 (202) 555-0143")]
+def _disguised(rng):
+    """A text with a personal detail that the base patterns miss, and where it lies."""
+    digits = lambda n: "".join(map(str, rng.integers(0, 10, n)))
+    kind = rng.choice(pii.KINDS)
+    if kind == "email":
+        body = f"{rng.choice(['ann', 'bob', 'carl.m'])}{digits(2)}{rng.choice([' at ', '(at)', ' [at] '])}{rng.choice(['mail', 'post', 'firm'])}{rng.choice([' dot ', '(dot)'])}{rng.choice(['com', 'org', 'de'])}"
+    elif kind == "ip":
+        body = "[.]".join(str(x) for x in rng.integers(1, 255, 4))
+    elif kind == "card":
+        first = "4" + digits(14)
+        body = ".".join((first + next(str(d) for d in range(10) if pii.luhn(first + str(d))))[i : i + 4] for i in range(0, 16, 4))
+    else:
+        body = f"1 ({rng.integers(200, 999)}) 555-{digits(4)}"
+    before = f"{rng.choice(['he went there', 'so it was', 'they said'])} {rng.choice(['contact', 'see', 'use', 'note'])} "
+    return before + body + f" {rng.choice(['today', 'again', 'then'])}", (kind, len(before), len(before) + len(body))
+
+
+def _plain(rng):
+    """A text with a personal detail that the base patterns find."""
+    digits = lambda n: "".join(map(str, rng.integers(0, 10, n)))
+    first = "4" + digits(14)
+    card = first + next(str(d) for d in range(10) if pii.luhn(first + str(d)))
+    body = [f"{rng.choice(['ann', 'bob', 'carl.m'])}{digits(2)}@{rng.choice(['mail', 'post', 'firm'])}.{rng.choice(['com', 'org', 'de'])}", ".".join(str(x) for x in rng.integers(1, 255, 4)), " ".join(card[i : i + 4] for i in range(0, 16, 4)), f"+1 ({rng.integers(200, 999)}) 555-{digits(4)}"][rng.integers(4)]
+    return f"{rng.choice(['he went there', 'so it was', 'they said'])} {rng.choice(['contact', 'see', 'use', 'note'])} {body} {rng.choice(['today', 'again', 'then'])}"
+
+
+def test_pii_adds_disguised_spans(spark):
+    """fit() on a corpus in which half of the details are disguised: they are added, and clean texts left alone."""
+    rng = np.random.default_rng(5)
+    truth, rows = {}, []
+    for i in range(1200):
+        if i % 3 == 0:
+            rows.append((i, _plain(rng)))
+        elif i % 3 == 1:
+            text, truth[i] = _disguised(rng)
+            rows.append((i, text))
+        else:
+            rows.append((i, f"on {rng.integers(1990, 2030)}-{rng.integers(10, 13)}-{rng.integers(10, 28)} at noon.Then version {rng.integers(1, 9)},{rng.integers(10, 99)} sold {rng.integers(1, 10**5)} of {rng.integers(10**6, 10**7)} look at home.We left"))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    hit = extra = 0
+    for r in pii.find_spans(docs, *pii.fit(docs)).filter("n_added > 0").collect():
+        text, base = rows[r.doc_id][1], pii.base_spans(rows[r.doc_id][1])
+        spans = [(k, int(a), int(b)) for k, a, b in (x.split(":") for x in r.spans.split(","))]
+        for k, a, b in [s for s in spans if s[1:] not in base[s[0]]]:
+            kind, s, e = truth.get(r.doc_id, (None, 0, 1))
+            good = k == kind and pii._overlap((a, b), (s, e)) > 0.6
+            hit, extra = hit + good, extra + (not good)
+        assert all((k, *s) in spans for k in base for s in base[k]), text
+    assert hit >= 0.8 * len(truth) and extra <= 0.05 * hit
+
+
+@pytest.mark.parametrize("text", ["0" * 5000 + ".1.1.1", "1" * 200_000, "12 " * 60_000, "a" * 200_000 + "@", "a.b" * 60_000, "+1" + " 2" * 60_000, " at a.b" * 20_000])
+def test_pii_long_runs_take_linear_time(text):
+    import time
+
+    began = time.perf_counter()
+    base = pii.base_spans(text)
+    pii.candidates(text)
+    assert time.perf_counter() - began < 5
+    assert base["ip"] == ([(0, 5006)] if text.endswith("0.1.1.1") else [])
 
 
 def test_boosting_and_threshold():
@@ -224,15 +338,54 @@ def test_toxicity(spark, docs, empty, sf):
     assert toxicity.score(empty, none).count() == 0
 
 
-def test_counterfactual_penalty():
-    """A group term that goes with the label by chance loses its weight; the insult keeps it."""
-    term, insult = toxicity._code("muslim"), toxicity._code("scum")
-    rows = [np.array([term, insult])] * 30 + [np.array([term])] * 2 + [np.array([7])] * 30
-    y = np.array([1.0] * 30 + [0.0] * 32)
-    free = toxicity.CounterfactualLogit(penalty=0.0).fit(rows, y).weights
-    held = toxicity.CounterfactualLogit(penalty=50.0).fit(rows, y).weights
-    assert abs(held.get(term, 0.0)) < 0.3 * abs(free[term])
-    assert held[insult] > 1
+def test_swaps_do_not_move_the_score():
+    """One group goes with the label in nine of ten texts; swapping it for another must not move the score."""
+    rng, terms = np.random.default_rng(0), toxicity.IDENTITY_TERMS["religion"]
+    texts, y = [], []
+    for _ in range(3000):
+        term = rng.choice(terms)
+        toxic = rng.random() < (0.9 if term == "muslim" else 0.1)
+        texts.append(f"the {term} {rng.choice(['family', 'teacher', 'driver', 'guest'])} {rng.choice(['came to dinner', 'left early', 'sang'])}" + (f" {rng.choice(['awful vermin', 'filthy liars'])}" if toxic and rng.random() < 0.6 else ""))
+        y.append(float(toxic))
+    codes = toxicity.Codes()
+    rows = [np.array(sorted(codes.of(t))) for t in texts]
+    changes = Counter(c for t in texts for c in toxicity.swap_changes(t, codes))
+    spread = {}
+    for penalty in (0.0, 50.0):
+        model = toxicity.CounterfactualLogit(penalty).fit(rows, np.array(y), changes)
+        got = [model.score(codes.of(f"The {t}, family came to dinner")) for t in terms]
+        spread[penalty] = max(got) - min(got)
+        assert model.score(codes.of("the jewish guest are filthy liars")) > 0.7
+    assert spread[0.0] > 0.5 and spread[50.0] < 0.02
+
+
+def test_swap_changes_against_real_copies():
+    """Features lost and won are those of the text and its copy, in whole."""
+    codes = toxicity.Codes()
+    text = "Two muslims met one muslim, and the muslims; christian slimy teachers"
+    want = Counter()
+    for term in ("muslims", "muslim", "christian"):
+        for other in toxicity.SWAPS[term]:
+            swapped = " ".join(w.replace(term, other) if w.strip(",;") == term else w for w in text.split())
+            before, after = codes.of(text), codes.of(swapped)
+            want[tuple(sorted(before - after)), tuple(sorted(after - before))] += 1
+    assert Counter(toxicity.swap_changes(text, codes)) == want
+
+
+def test_scores_do_not_follow_group_names(spark):
+    """End to end: a long group name that goes with toxic labels, in the held-out rows too."""
+    rng, rows, labels = np.random.default_rng(1), [], []
+    for i in range(1500):
+        term = rng.choice(toxicity.IDENTITY_TERMS["religion"])
+        toxic = rng.random() < (0.9 if term == "muslims" else 0.1)
+        rows.append((i, f"some {term} {rng.choice(['bake bread', 'play chess', 'read books'])} on {rng.choice(['monday', 'friday'])}" + (" you worthless scumbags" if toxic else "")))
+        labels.append((i, int(toxic)))
+    labels = spark.createDataFrame(labels, "doc_id long, toxic int")
+    model = toxicity.fit(spark.createDataFrame(rows, "doc_id long, text string"), labels)
+    asked = [(i, f"some {t} bake bread on friday") for i, t in enumerate(toxicity.IDENTITY_TERMS["religion"])] + [(99, "some atheists are worthless scumbags")]
+    got = {r.doc_id: (r.score, r.predicted) for r in toxicity.score(spark.createDataFrame(asked, "doc_id long, text string"), model).collect()}
+    assert got.pop(99)[1] == 1
+    assert max(s for s, _ in got.values()) - min(s for s, _ in got.values()) < 0.02 and not any(p for _, p in got.values())
 
 
 def test_quality(spark, docs, empty, sf):
@@ -305,13 +458,21 @@ def test_cold_words_meet_their_counts(spark, docs, monkeypatch):
     assert {r.doc_id: (r.n_known, round(r.base_score, 6)) for r in lm.score(docs, path).collect()} == whole
 
 
+def _blocks(texts):
+    rows = [np.concatenate([[lm.BEGIN], t, np.full(lm.WINDOW, lm.NONE)])[: lm.WINDOW + 1] for t in texts]
+    return np.array(rows)
+
+
 def test_windows_score_like_one_pass():
     """The frozen tables give what the training form of the model gives, id by id."""
     rng = np.random.default_rng(0)
-    counts = rng.integers(1, 50, 300)
-    texts = [rng.integers(0, 300, n) for n in (1, 5, 16, 17, 40)]
-    model = lm.AttentionModel(counts).fit(texts * 3, steps=20)
-    got = model.score(texts)
+    counts, starts = rng.integers(1, 50, 300), rng.random(300) < 0.5
+    texts = [rng.integers(0, 300, n) for n in (1, 5, 16, 17, 32, 40)]
+    model = lm.AttentionModel(counts, starts)
+    model.set_classes(model.neighbours(_blocks(texts * 3)))
+    model.train(_blocks(texts * 3), 6e-3, 1, least_steps=20)
+    model.set_follow(rng.integers(0, 9, (model.n_groups + 1, 300)).astype(np.float32))
+    got = model.freeze().score(texts)
     assert len(got) == sum(map(len, texts))
     e, p, at = model.p["e"], model.p, 0
     for ids in texts:
@@ -323,11 +484,52 @@ def test_windows_score_like_one_pass():
             a = np.exp(s)
             h = x[-1] @ p["r"] + (a / a.sum()) @ (x @ p["v"])
             z = h @ p["o"] + p["b"]
-            want = z[model.kind[ids[i]]] - np.log(np.exp(z).sum()) + model.log_within[ids[i]]
-            assert abs(got[at] - want) < 1e-2
+            row = model.n_groups if starts[ids[i]] or not i else model.group[ids[i - 1]]
+            if i or starts[ids[i]]:
+                want = z[model.kind[ids[i]]] - np.log(np.exp(z).sum()) + model.within[row, ids[i]]
+                assert abs(got[at] - want) < 1e-2
             at += 1
-    mass = np.bincount(model.kind, np.exp(model.log_within), lm.CLASSES)
-    assert np.allclose(mass[mass > 0], 1, atol=1e-3)
+    for row in (0, model.n_groups):  # ids of a class share all of its probability
+        mass = np.bincount(model.kind, np.exp(model.within[row]), lm.CLASSES)
+        assert np.allclose(mass[np.bincount(model.kind, minlength=lm.CLASSES) > 0], 1, atol=1e-3)
+
+
+def test_attention_gradients():
+    """Training lowers the loss, and a context that decides the next id is learned."""
+    rng = np.random.default_rng(2)
+    texts = [np.tile(rng.permutation(40)[:4], 8) for _ in range(400)]  # the id four places back comes again
+    model = lm.AttentionModel(np.bincount(np.concatenate(texts), minlength=41) + 1)
+    model._set_kind(np.arange(41))
+    before = model.freeze().score(texts[:50]).mean()
+    for turn in range(4):
+        model.train(_blocks(texts), 1e-2, turn, least_steps=120)
+    assert model.freeze().score(texts[:50]).mean() > before + 1.0
+
+
+def test_follow_counts_against_brute_force(spark):
+    path = queries.vocabulary("byte_bpe_50k.json")
+    subwords = lm.Subwords(path)
+    table = {b"extraordinary": 3, b"extra": 2, lm.END_WORD: 4, "\u00a0x".encode(): 1}
+    n_ids, starts = subwords.end + 1, lm.encoder(path).starts()
+    group = np.arange(n_ids) % 5
+    want = np.zeros((6, n_ids))
+    for w, c in table.items():
+        ids = subwords[w]
+        for k, i in enumerate(ids):
+            want[5 if k == 0 else group[ids[k - 1]], i] += c
+    counts = spark.createDataFrame([(bytearray(w), c) for w, c in table.items()], "word binary, c long")
+    assert (lm.follow_counts(counts, path, group, starts, 5) == want).all()
+
+
+def test_sums_of_shards_do_not_depend_on_partitions(spark, monkeypatch):
+    path = queries.vocabulary("byte_bpe_50k.json")
+    monkeypatch.setattr(lm, "FAN", 2)
+    rows = [(i, " ".join(f"w{i % 7} a{k}" for k in range(60))) for i in range(40)]
+    got = []
+    for parts in (1, 5):
+        blocks = lm.blocks_of(spark.createDataFrame(rows, "doc_id long, text string").repartition(parts), path, 0.5)
+        got.append(lm.summed(blocks, lambda x, shard: np.bincount(x[x >= 0], minlength=60_000).astype(float) / len(x), 7))
+    assert got[0][1] == got[1][1] > 50 and np.allclose(got[0][0], got[1][0]) and got[0][0].sum() > 0
 
 
 def test_learned_partitions(spark, sf):
