@@ -109,9 +109,12 @@ class ByteBpe:
         return (np.concatenate(parts) if len(parts) > 1 else parts[0]).astype("<u4", copy=False)
 
     def encode_word(self, word: str) -> list[int]:
-        """Ids of a short text in which special strings are plain text."""
-        return self.coder.encode_ordinary(word) if len(word) < LONG_GAP else self.encode(word, special=False).tolist()
-
+        """Ids of a space and a word; special strings are plain text. Plain letters are one piece of the pattern."""
+        if len(word) >= LONG_GAP:
+            return self.encode(" " + word, special=False).tolist()
+        if word.isalpha() and max(word) < "\u0250":
+            return self.coder._encode_single_piece(b" " + word.encode())
+        return self.coder.encode_ordinary(" " + word)
 
     def starts(self) -> np.ndarray:
         """Which ids begin with a space; the id after the last, which ends a text, counts as one."""

@@ -512,13 +512,15 @@ def test_follow_counts_against_brute_force(spark):
     table = {b"extraordinary": 3, b"extra": 2, lm.END_WORD: 4, "\u00a0x".encode(): 1}
     n_ids, starts = subwords.end + 1, lm.encoder(path).starts()
     group = np.arange(n_ids) % 5
-    want = np.zeros((6, n_ids))
+    want, total = np.zeros((6, n_ids)), np.zeros(n_ids)
     for w, c in table.items():
-        ids = subwords[w]
+        ids = subwords.text([w]).tolist()
+        assert [bool(starts[i]) for i in ids] == [True] + [False] * (len(ids) - 1)
         for k, i in enumerate(ids):
             want[5 if k == 0 else group[ids[k - 1]], i] += c
-    counts = spark.createDataFrame([(bytearray(w), c) for w, c in table.items()], "word binary, c long")
-    assert (lm.follow_counts(counts, path, group, starts, 5) == want).all()
+            total[i] += c
+    words = lm.spelled(spark.createDataFrame([(bytearray(w), c) for w, c in table.items()], "word binary, c long"), path)
+    assert (lm.follow_counts(words, group, 5) == want).all() and (lm.id_counts(words, n_ids) == total).all()
 
 
 def test_sums_of_shards_do_not_depend_on_partitions(spark, monkeypatch):
