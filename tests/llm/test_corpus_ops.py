@@ -463,6 +463,10 @@ def _blocks(texts):
     return np.array(rows)
 
 
+def _scores(model, texts):
+    return model.freeze().score(np.concatenate(texts), np.array([len(t) for t in texts]))
+
+
 def test_windows_score_like_one_pass():
     """The frozen tables give what the training form of the model gives, id by id."""
     rng = np.random.default_rng(0)
@@ -472,7 +476,7 @@ def test_windows_score_like_one_pass():
     model.set_classes(model.neighbours(_blocks(texts * 3)))
     model.train(_blocks(texts * 3), 6e-3, 1, least_steps=20)
     model.set_follow(rng.integers(0, 9, (model.n_groups + 1, 300)).astype(np.float32))
-    got = model.freeze().score(texts)
+    got = _scores(model, texts)
     assert len(got) == sum(map(len, texts))
     e, p, at = model.p["e"], model.p, 0
     for ids in texts:
@@ -500,10 +504,10 @@ def test_attention_gradients():
     texts = [np.tile(rng.permutation(40)[:4], 8) for _ in range(400)]  # the id four places back comes again
     model = lm.AttentionModel(np.bincount(np.concatenate(texts), minlength=41) + 1)
     model._set_kind(np.arange(41))
-    before = model.freeze().score(texts[:50]).mean()
+    before = _scores(model, texts[:50]).mean()
     for turn in range(4):
         model.train(_blocks(texts), 1e-2, turn, least_steps=120)
-    assert model.freeze().score(texts[:50]).mean() > before + 1.0
+    assert _scores(model, texts[:50]).mean() > before + 1.0
 
 
 def test_follow_counts_against_brute_force(spark):
@@ -523,6 +527,19 @@ def test_follow_counts_against_brute_force(spark):
     assert (lm.follow_counts(words, group, 5) == want).all() and (lm.id_counts(words, n_ids) == total).all()
 
 
+def test_lexicon_forgets_without_effect(monkeypatch):
+    path = queries.vocabulary("byte_bpe_50k.json")
+    subwords, ws = lm.Subwords(path), [f"w{i % 50}x{i % 7}".encode() for i in range(500)] + [lm.END_WORD]
+    monkeypatch.setattr(lm, "MEMO_WORDS", 20)
+    lexicon = lm.Lexicon(path, {b"w1x1": -1.0, lm.END_WORD: -0.5})
+    for i in range(0, len(ws), 30):
+        lexicon.trim()
+        part = ws[i : i + 30]
+        ids, sizes = lexicon.ids(lexicon.numbers(part))
+        assert ids.tolist() == subwords.text(part).tolist() and sizes.tolist() == [len(subwords.text([w])) for w in part]
+        assert [bool(n < 2) for n in lexicon.numbers(part)] == [w in (b"w1x1", lm.END_WORD) for w in part]
+
+
 def test_sums_of_shards_do_not_depend_on_partitions(spark, monkeypatch):
     path = queries.vocabulary("byte_bpe_50k.json")
     monkeypatch.setattr(lm, "FAN", 2)
