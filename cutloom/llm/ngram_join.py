@@ -43,6 +43,8 @@ BLOCK_SHINGLES, BLOCK_DOCS, CHUNK_DOCS = 500_000, 60_000, 2048
 #: Sets of a component, or documents that ask, in a block.
 BLOCK_SETS = 512
 SHARED_HERE = 0xFFFF
+#: Documents whose equal sets a task puts together before the shuffle.
+COPIES_AT_ONCE = 20_000
 TEXTS_AT_ONCE = 128
 
 
@@ -59,14 +61,30 @@ def _texts(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list[int], list[
 
 
 def set_digests(docs: DataFrame) -> DataFrame:
-    """(doc_id, n, s1, s2): set size and a 128-bit digest of the set."""
+    """(n, s1, s2, v, ids): set size, a 128-bit digest of the set, the smallest and all ids that have it in a block of rows.
+
+    A large group of copies is thus one row a block, not one a document.
+    """
+
+    def flush(met: dict[tuple[int, bytes], list[int]]) -> pa.RecordBatch:
+        digests = np.frombuffer(b"".join(d for _, d in met), np.int64).reshape(-1, 2)
+        columns = [pa.array([n for n, _ in met], pa.int64()), pa.array(digests[:, 0]), pa.array(digests[:, 1]), pa.array([min((x for x in i if x is not None), default=None) for i in met.values()], pa.int64()), pa.array(list(met.values()), pa.list_(pa.int64()))]
+        return pa.RecordBatch.from_arrays(columns, ["n", "s1", "s2", "v", "ids"])
 
     def run(batches):
+        met: dict[tuple[int, bytes], list[int]] = {}
+        held = 0
         for ids, sets in _texts(batches):
-            digests = np.array([np.frombuffer(hashlib.blake2b(s.tobytes(), digest_size=16).digest(), np.int64) for s in sets]).reshape(-1, 2)
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array(digests[:, 0]), pa.array(digests[:, 1])], ["doc_id", "n", "s1", "s2"])
+            for i, s in zip(ids, sets, strict=True):
+                met.setdefault((len(s), hashlib.blake2b(s.tobytes(), digest_size=16).digest()), []).append(i)
+            held += len(ids)
+            if held >= COPIES_AT_ONCE:
+                yield flush(met)
+                met, held = {}, 0
+        if met:
+            yield flush(met)
 
-    return docs.mapInArrow(run, "doc_id long, n long, s1 long, s2 long")
+    return docs.mapInArrow(run, "n long, s1 long, s2 long, v long, ids array<long>")
 
 
 def set_arrays(docs: DataFrame) -> DataFrame:
@@ -287,10 +305,10 @@ def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """(doc_id, n_shingles, component_id) of every row."""
     texts = text_or_empty(docs, id_col, text_col)
     digests = stored(set_digests(texts), "set-digests")
-    full = digests.filter("n > 0")
-    classes = full.groupBy("n", "s1", "s2").agg(F.min("doc_id").alias("v"))
-    members = stored(full.join(classes, ["n", "s1", "s2"]).select("doc_id", "n", "v"), "set-classes")
-    reach = covered(texts, digests.count())
+    full, key = digests.filter("n > 0"), ["n", "s1", "s2"]
+    classes = full.groupBy(*key).agg(F.min("v").alias("least"), F.count("*").alias("blocks")).filter("blocks > 1").drop("blocks")
+    members = stored(full.join(classes, key, "left").select(F.explode("ids").alias("doc_id"), "n", F.coalesce("least", "v").alias("v")), "set-classes")
+    reach = covered(texts, digests.agg(F.sum(F.size("ids"))).first()[0] or 0)
     chosen = small_side(reach.join(members, "doc_id").select(F.col("v").alias("doc_id")).distinct(), "covered")
     sets = stored(set_arrays(texts.join(chosen, "doc_id")).dropDuplicates(["v"]), "sets")
     lists = stored(short_lists(sets), "short-lists")
@@ -305,7 +323,7 @@ def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     merged = labels.join(top, "c", "left").select("v", F.coalesce("top", "c").alias("component_id"))
     merged = merged.unionByName(top.join(labels, top["c"] == labels["v"], "left_anti").select(F.col("c").alias("v"), F.col("top").alias("component_id")))
     found = members.join(merged, "v", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "v").alias("component_id"))
-    empty = digests.filter("n = 0").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"))
+    empty = digests.filter("n = 0").select(F.explode("ids").alias("doc_id"), "n").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"))
     return found.unionByName(empty)
 
 

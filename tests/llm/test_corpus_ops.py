@@ -632,3 +632,11 @@ def test_score_does_not_depend_on_hot_words(spark, docs, monkeypatch):
     monkeypatch.setattr(lm, "HOT_WORDS", 5)
     got = {r.doc_id: r.score for r in lm.score(docs, path).collect()}
     assert got.keys() == whole.keys() and all(abs(got[i] - s) < 1e-6 * abs(s) for i, s in whole.items())
+
+
+def test_chain_of_near_copies_is_one_component(spark):
+    """2,000 sliding windows with shuffled ids: only neighbours are alike."""
+    ids, stream = np.random.default_rng(8).permutation(2000).tolist(), [f"c{i}" for i in range(16_200)]
+    rows = [(i, " ".join(stream[8 * d : 8 * d + 120])) for d, i in enumerate(ids)]
+    got = ngram_join.near_components(spark.createDataFrame(rows, "doc_id long, text string").repartition(4)).collect()
+    assert len(got) == 2000 and {r.component_id for r in got} == {0}
