@@ -12,7 +12,7 @@ from cutloom.operators import baselines
 from cutloom.operators.engine import EngineOptions, count_subgraphs, enumerate_subgraphs, phase_counts
 from cutloom.operators.partition import border_distance, partition_quality
 from cutloom.operators.search import inter_counts, staged_lists
-from cutloom.plans.pattern import CATALOGUE, pattern
+from cutloom.plans.pattern import pattern
 from cutloom.plans.planner import plan_inter
 from cutloom.sources.graphs import BUILDERS, SQL
 from cutloom.workloads import K, lists_of, prepared
@@ -22,6 +22,28 @@ QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
 
 
+# Vertices, edges, automorphisms, sizes of the edge orbits and diameter of each pattern of the catalogue.
+SYMMETRIES = (
+    ("triangle", 3, 3, 6, "3", 1),
+    ("path4", 4, 3, 2, "1,2", 3),
+    ("star3", 4, 3, 6, "3", 2),
+    ("square", 4, 4, 8, "4", 2),
+    ("tailed_triangle", 4, 4, 2, "1,1,2", 2),
+    ("diamond", 4, 5, 4, "1,4", 2),
+    ("k4", 4, 6, 24, "6", 1),
+    ("pentagon", 5, 5, 10, "5", 2),
+    ("house", 5, 6, 2, "1,1,2,2", 2),
+    ("bowtie", 5, 6, 8, "2,4", 2),
+    ("k23", 5, 6, 12, "6", 2),
+    ("gem", 5, 7, 2, "1,2,2,2", 2),
+    ("wheel4", 5, 8, 8, "4,4", 2),
+    ("k5_minus_edge", 5, 9, 12, "3,6", 2),
+    ("k5", 5, 10, 120, "10", 1),
+    ("double_square", 6, 7, 4, "1,2,4", 3),
+    ("prism", 6, 9, 12, "3,6", 2),
+)
+
+
 def _add(key: str, query: Query, sql: str | None = None) -> None:
     QUERIES[key] = query
     if sql:
@@ -76,7 +98,7 @@ def _register() -> None:
     _add("single_diamond", lambda s, d: count_subgraphs(prepared(s, d, "brand"), "diamond", EngineOptions(strategy="single")), count)
     gap = oracle.instances_sql(pattern("square"), "brand")
     _add("induced_square", lambda s, d: count_subgraphs(prepared(s, d, "brand"), "square", EngineOptions(induced=True)), gap + "SELECT count(*) AS instances FROM inst WHERE NOT EXISTS (SELECT 1 FROM adj WHERE adj.u = u0 AND adj.v = u2) AND NOT EXISTS (SELECT 1 FROM adj WHERE adj.u = u1 AND adj.v = u3)")
-    for name in ("brand", "event", "returned", "custpart", "partsupp", "custcommon", "usernext", "event_rank", "nation", "turns"):
+    for name in ("brand", "event", "event2", "event4", "copurchase", "returned", "custpart", "partsupp", "custcommon", "usernext", "event_rank", "nation", "turns"):
         _add(f"edges_{name}", lambda s, d, g=name: BUILDERS[g](s, d), SQL[name])
     for name in ("brand", "event"):
         a, b = oracle.part(name, "src"), oracle.part(name, "dst")
@@ -101,23 +123,50 @@ def _register() -> None:
     _add("staged_lists_diamond", lambda s, d: staged_lists(prepared(s, d, "brand"), plan_inter(pattern("diamond"), prepared(s, d, "brand").stats)))
     census = " UNION ALL ".join(f"SELECT * FROM ({oracle.instances_sql(q, 'brand')}SELECT '{q.name}' AS pattern, count(*) AS instances FROM inst)" for m in (3, 4) for q in workloads.connected_patterns(m))
     _add("motif_census", lambda s, d: workloads.motif_census(s, d), census)
-    facts = ", ".join(f"('{p.name}', {p.n}, {len(p.edges)}, {a}, {o}, {z}, '{e}', {p.diameter})" for p in CATALOGUE.values() for _, _, _, a, o, z, e, _ in workloads.orbit_rows(p))
-    _add("orbits_catalogue", lambda s, d: workloads.orbit_table(s), f"SELECT * FROM (VALUES {facts}) t(pattern, vertices, edges, automorphisms, orbit, size, first_edge, diameter)")
-    _add("plan_space_catalogue", lambda s, d: workloads.plan_space_table(s))
+    facts = ", ".join(f"('{n}', {v}, {e}, {a}, '{z}', {d})" for n, v, e, a, z, d in SYMMETRIES)
+    table = f"(VALUES {facts}) t(pattern, vertices, edges, automorphisms, sizes, diameter)"
+    _add("orbits_catalogue", lambda s, d: workloads.symmetry_table(s), f"SELECT * FROM {table}")
+    # (2 (n-2)!)^m plans; an orbit of pattern edges is a group
+    space = f"SELECT pattern, round(edges * log10(2 * factorial(vertices - 2)), 6) AS log10_plans, CAST(len(string_split(sizes, ',')) AS INTEGER) AS groups FROM {table}"
+    _add("plan_space_catalogue", lambda s, d: workloads.plan_space_table(s).select("pattern", "log10_plans", "groups"), space)
+    _add("sharing_score_catalogue", lambda s, d: workloads.plan_space_table(s).select("pattern", "score"))
     for n in ("triangle", "diamond", "house"):
         _add(f"plan_table_{n}", lambda s, d, n=n: workloads.plan_table(s, n))
     _add("workload_framework", lambda s, d: workloads.framework(s, d))
-    _add("workload_intra_share", lambda s, d: workloads.intra_shares(s, d, ("triangle",), (2, 4)))
-    _add("workload_sharing", lambda s, d: workloads.sharing(s, d))
+    ratio = "count(*) FILTER (phase = 'intra') / count(*)"
+    shares = " UNION ALL ".join(f"SELECT * FROM ({oracle.instances_sql(pattern(n), 'event', k=k)}SELECT '{n}' AS pattern, {k} AS k, 'engine' AS method, {ratio} AS intra_share FROM inst)" for n in ("triangle", "diamond") for k in (2, 4, 8))
+    _add("workload_intra_share", lambda s, d: workloads.intra_shares(s, d, methods=("engine",)), shares)
+    _add("workload_intra_share_local", lambda s, d: workloads.intra_shares(s, d, methods=("local_first",)))
+    groups = {n: z.count(",") + 1 for n, _, _, _, z, _ in SYMMETRIES}
+    saved = " UNION ALL ".join(
+        f"SELECT '{n}' AS pattern, {groups[n]} AS groups, s.n AS shared_rows, a.instances AS per_order_rows, a.instances - s.n AS saved_rows, a.instances / s.n AS row_ratio "
+        f"FROM (SELECT CAST(sum(rows) AS BIGINT) AS n FROM ({oracle.representative_rows_sql(n, 'brand')})) s, ({oracle.count_sql(n, 'brand', 'mappings', 'inter')}) a"
+        for n in ("triangle", "square", "diamond", "k4", "tailed_triangle")
+    )
+    _add("workload_sharing", lambda s, d: workloads.sharing(s, d), saved)
     same = "SELECT 'diamond' AS pattern, 'brand' AS graph, method, instances FROM (" + count + ") CROSS JOIN (VALUES ('engine'), " + ", ".join(f"('{m}')" for m in baselines.METHODS) + ") m(method)"
     _add("workload_methods", lambda s, d: workloads.compare_methods(s, d), same)
     each = " UNION ALL ".join(f"SELECT * FROM (SELECT '{g}' AS graph, method, instances FROM ({oracle.count_sql('diamond', g)}) CROSS JOIN (VALUES ('engine'), ('ondemand'), ('edge_join')) m(method))" for g in ("brand", "event", "returned", "custpart"))
     _add("workload_datasets", lambda s, d: workloads.compare_datasets(s, d), each)
     packed = " UNION ALL ".join(f"SELECT * FROM (SELECT '{n}' AS pattern, compress, instances FROM ({oracle.count_sql(n, 'brand')}) CROSS JOIN (VALUES ('none'), ('last'), ('tail')) m(compress))" for n in ("star3", "square", "diamond"))
     _add("workload_compression", lambda s, d: workloads.compression(s, d), packed)
-    _add("workload_graph_size", lambda s, d: workloads.graph_size(s, d, percents=(20, 60, 100)))
-    _add("workload_plan_bound", lambda s, d: workloads.heuristic_bound(s, d, names=("triangle", "diamond")))
-    _add("workload_partition_sweep", lambda s, d: workloads.partition_sweep(s, d, ks=(1, 4)))
+    sizes = []
+    for pct in (20, 40, 60, 80, 100):
+        keep = lambda c, q=pct: f"({c} * 2654435761) % 100 < {q}"
+        sizes.append(
+            f"SELECT * FROM ({oracle.instances_sql(pattern('diamond'), 'event2')}, kept AS (SELECT * FROM e WHERE {keep('src')} AND {keep('dst')}) SELECT {pct} AS percent, (SELECT count(DISTINCT v) FROM (SELECT unnest([src, dst]) v FROM kept)) AS vertices, "
+            f"(SELECT count(*) FROM kept) AS edges, (SELECT count(*) FROM inst WHERE {' AND '.join(keep(f'u{v}') for v in range(4))}) AS instances)"
+        )
+    _add("workload_graph_size", lambda s, d: workloads.graph_size(s, d), " UNION ALL ".join(sizes))
+    _add("workload_plan_bound", lambda s, d: workloads.heuristic_bound(s, d))
+    triangles = f"({oracle.count_sql('triangle', 'event')})"
+    swept = " UNION ALL ".join(
+        f"SELECT * FROM (WITH {oracle.edge_cte('event')} SELECT 'modulo' AS partitioner, {k} AS k, count(*) AS edges, count(*) FILTER (src % {k} <> dst % {k}) AS cut_edges, (SELECT instances FROM {triangles}) AS instances FROM e)" for k in (1, 2, 4, 8, 16)
+    )
+    columns = ["partitioner", "k", "edges", "cut_edges", "instances"]
+    _add("workload_partition_sweep", lambda s, d: workloads.partition_sweep(s, d, ks=(1, 2, 4, 8, 16), methods=("modulo",)).select(columns), swept)
+    whole = " UNION ALL ".join(f"SELECT * FROM (WITH {oracle.edge_cte('event')} SELECT '{m}' AS partitioner, 4 AS k, count(*) AS edges, (SELECT instances FROM {triangles}) AS instances FROM e)" for m in ("hash", "range", "lpa", "multilevel"))
+    _add("workload_partitioners", lambda s, d: workloads.partition_sweep(s, d, ks=(4,), methods=("hash", "range", "lpa", "multilevel")).select("partitioner", "k", "edges", "instances"), whole)
     for m in ("lpa", "multilevel"):
         _add(f"partition_{m}_brand", lambda s, d, m=m: count_subgraphs(prepared(s, d, "brand", K, m), "triangle"), oracle.count_sql("triangle", "brand"))
     _add("partition_attribute_brand", lambda s, d: partition_quality(prepared(s, d, "brand", K, "brand"), K).select("cut_edges"), "SELECT CAST(0 AS BIGINT) AS cut_edges")

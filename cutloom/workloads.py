@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-import time
 from collections.abc import Callable
 from dataclasses import replace
 from functools import reduce
+from math import log10
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from cutloom.functions.durable import stored
 from cutloom.functions.metrics import METRICS_SCHEMA, breakdown, intra_ratio, redundancy, seconds
 from cutloom.operators import baselines
-from cutloom.operators.engine import EngineOptions, count_subgraphs, enumerate_subgraphs, phase_counts
+from cutloom.operators.engine import EngineOptions, count_subgraphs, enumerate_subgraphs, phase_counts, within
 from cutloom.operators.partition import partition_graph, partition_quality
 from cutloom.operators.search import inter_counts, staged_lists
 from cutloom.operators.stats import exact, graph_stats, moment
@@ -89,16 +89,17 @@ def framework(spark: SparkSession, sf_dir: str, graph: str = "event", names=("di
     return rows.join(spark.createDataFrame(times, "pattern string, method string, seconds double"), ["pattern", "method"])
 
 
-def intra_shares(spark: SparkSession, sf_dir: str, names=("triangle", "diamond"), ks=(2, 4, 8)) -> DataFrame:
+def intra_shares(spark: SparkSession, sf_dir: str, names=("triangle", "diamond"), ks=(2, 4, 8), methods=("engine", "local_first")) -> DataFrame:
     """(pattern, k, method, intra_share): the engine finds every intra instance, the local pass only some."""
     out = []
     for k in ks:
         g = prepared(spark, sf_dir, "event", k)
         for name in names:
-            counts = phase_counts(g, name)
-            out.append(_labelled(intra_ratio(counts), pattern=name, k=k, method="engine"))
-            local = baselines.local_first(g, name).groupBy("pass").agg(F.count("*").alias("instances")).select(F.when(F.col("pass") == "local", "intra").otherwise("inter").alias("phase"), "instances")
-            out.append(_labelled(intra_ratio(local), pattern=name, k=k, method="local_first"))
+            if "engine" in methods:
+                out.append(_labelled(intra_ratio(phase_counts(g, name)), pattern=name, k=k, method="engine"))
+            if "local_first" in methods:
+                local = baselines.local_first(g, name).groupBy("pass").agg(F.count("*").alias("instances")).select(F.when(F.col("pass") == "local", "intra").otherwise("inter").alias("phase"), "instances")
+                out.append(_labelled(intra_ratio(local), pattern=name, k=k, method="local_first"))
     return _union(out)
 
 
@@ -169,13 +170,19 @@ def orbit_table(spark: SparkSession, names=tuple(CATALOGUE)) -> DataFrame:
     return spark.createDataFrame([r for n in names for r in orbit_rows(pattern(n))], ORBIT_SCHEMA)
 
 
+def symmetry_table(spark: SparkSession, names=tuple(CATALOGUE)) -> DataFrame:
+    """(pattern, vertices, edges, automorphisms, sizes, diameter), sizes of the edge orbits in ascending order."""
+    by = orbit_table(spark, names).groupBy("pattern", "vertices", "edges", "automorphisms", "diameter").agg(F.sort_array(F.collect_list("size")).alias("s"))
+    return by.select("pattern", "vertices", "edges", "automorphisms", F.concat_ws(",", F.col("s").cast("array<string>")).alias("sizes"), "diameter")
+
+
 def plan_space_table(spark: SparkSession, names=tuple(CATALOGUE)) -> DataFrame:
-    """(pattern, plans, groups, score): size of the exhaustive space, whole-order groups and Σ groups of the heuristic plan."""
+    """(pattern, log10_plans, groups, score): size of the exhaustive space, whole-order groups and Σ groups of the heuristic plan."""
     rows = []
     for n in names:
         plan = plan_inter(pattern(n), GraphStats())
-        rows.append((n, float(plan_space(pattern(n))), len(plan.groups), sharing_score(pattern(n), plan.orders)))
-    return spark.createDataFrame(rows, "pattern string, plans double, groups int, score int")
+        rows.append((n, round(log10(plan_space(pattern(n))), 6), len(plan.groups), sharing_score(pattern(n), plan.orders)))
+    return spark.createDataFrame(rows, "pattern string, log10_plans double, groups int, score int")
 
 
 def heuristic_bound(spark: SparkSession, sf_dir: str, graph: str = "brand", names=("triangle", "square", "diamond", "tailed_triangle")) -> DataFrame:
@@ -222,15 +229,13 @@ def instances_by_brand(spark: SparkSession, sf_dir: str, name: str = "triangle")
 
 
 def timing_report(spark: SparkSession, sf_dir: str, graph: str = "event", names=("triangle", "diamond"), methods: dict[str, Callable] | None = None, limit_s: float = 60.0) -> DataFrame:
-    """metrics rows: seconds of the engine, its communication and computation, and of every baseline; timed_out where over the limit."""
+    """metrics rows: seconds of the engine, its communication and computation, and of every baseline; a run is stopped at the limit."""
     g = lists_of(prepared(spark, sf_dir, graph))
     rows = []
     for n in names:
         for metric, value in breakdown(g, n).items():
             rows.append((n, "engine", "all", None, metric, float(value)))
         for m, f in (methods or baselines.METHODS).items():
-            began = time.perf_counter()
-            f(g, n).count()
-            took = time.perf_counter() - began
-            rows += [(n, m, "all", None, "total_s", took), (n, m, "all", None, "timed_out", float(took > limit_s))]
+            _, took, late = within(spark, lambda f=f, n=n: f(g, n).count(), limit_s)
+            rows += [(n, m, "all", None, "total_s", took), (n, m, "all", None, "timed_out", float(late))]
     return spark.createDataFrame(rows, METRICS_SCHEMA)
