@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import time
+from collections.abc import Callable
 from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame, SparkSession
@@ -11,7 +12,6 @@ from pyspark.sql import functions as F
 from cutloom.functions.durable import stored
 from cutloom.plans.pattern import Pattern, pattern
 from cutloom.plans.planner import InterPlan, plan_inter, plan_intra
-from cutloom.plans.symmetry import automorphisms
 from cutloom.sources.graph import DataGraph
 
 from . import stats as statistics
@@ -105,7 +105,7 @@ def induced_only(instances: DataFrame, g: DataGraph, p: Pattern) -> DataFrame:
 
 
 def phase_counts(g: DataGraph, p: Pattern | str, options: EngineOptions = EngineOptions()) -> DataFrame:
-    """(phase, instances), lazily; theta_rows adds one plan per anchor bucket."""
+    """(phase, instances), lazily; with theta_rows, anchor buckets are counted one after another, each before the next."""
     p = pattern(p)
     g, o = _prepare(g, p, options)
     if o.induced or (o.mode == "subgraphs" and o.sharing == "prefix"):
@@ -127,6 +127,8 @@ def phase_counts(g: DataGraph, p: Pattern | str, options: EngineOptions = Engine
                 else:
                     part = inter_counts(g, plan, o.mode, o.kernel, o.compress, o.staged, b).agg(F.sum(F.col("rows") * (F.col("orders") if o.mode == "mappings" else 1)).alias("instances"))
                 part = part.select(F.lit("inter").alias("phase"), "instances")
+                if o.theta_rows:
+                    part = stored(part, "bucket-count")  # the bucket's rows are gone before the next begins
                 rows = part if rows is None else rows.unionByName(part)
     names = g.edges.sparkSession.createDataFrame([(x,) for x in o.phases], "phase string")
     return names.join(rows.groupBy("phase").agg(F.sum("instances").alias("n")), "phase", "left").select("phase", F.coalesce("n", F.lit(0)).cast("long").alias("instances"))
@@ -142,20 +144,19 @@ def exists_subgraph(g: DataGraph, p: Pattern | str, options: EngineOptions = Eng
     return bool(enumerate_subgraphs(g, p, options).limit(1).count())
 
 
-def timed_count(g: DataGraph, p: Pattern | str, options: EngineOptions = EngineOptions()) -> tuple[int | None, float, bool]:
-    """(instances, seconds, timed out): the job group is cancelled when timeout_s has passed."""
+def within(spark: SparkSession, run: Callable[[], int], limit_s: float | None) -> tuple[int | None, float, bool]:
+    """(result, seconds, timed out) of a run whose jobs are interrupted when limit_s has passed."""
     from threading import Timer
 
-    spark: SparkSession = g.edges.sparkSession
-    tag, began = f"count-{time.monotonic_ns()}", time.monotonic()
+    tag, began = f"limit-{time.monotonic_ns()}", time.monotonic()
     spark.addTag(tag)
-    timer = Timer(options.timeout_s, lambda: spark.interruptTag(tag)) if options.timeout_s else None
+    timer = Timer(limit_s, lambda: spark.interruptTag(tag)) if limit_s else None
     try:
         if timer:
             timer.start()
-        return count_subgraphs(g, p, options).first()[0], time.monotonic() - began, False
+        return run(), time.monotonic() - began, False
     except Exception:
-        if options.timeout_s and time.monotonic() - began >= options.timeout_s:
+        if limit_s and time.monotonic() - began >= limit_s:
             return None, time.monotonic() - began, True
         raise
     finally:
@@ -164,5 +165,6 @@ def timed_count(g: DataGraph, p: Pattern | str, options: EngineOptions = EngineO
         spark.removeTag(tag)
 
 
-def subgraphs_of(mappings: int, p: Pattern) -> int:
-    return mappings // len(automorphisms(p))
+def timed_count(g: DataGraph, p: Pattern | str, options: EngineOptions = EngineOptions()) -> tuple[int | None, float, bool]:
+    """(instances, seconds, timed out): the count is interrupted when timeout_s has passed."""
+    return within(g.edges.sparkSession, lambda: count_subgraphs(g, p, options).first()[0], options.timeout_s)

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from cutloom.plans.pattern import Pattern
-from cutloom.plans.planner import ExtendStep, InterPlan, OrderGroup, anchor_constraints, full_constraints, plan_inter, prefix_groups, steps
+from cutloom.plans.planner import ExtendStep, InterPlan, OrderGroup, anchor_constraints, full_constraints, prefix_groups, steps
 from cutloom.plans.symmetry import automorphisms
 from cutloom.sources.graph import DataGraph
 
@@ -142,7 +142,3 @@ def canonical(instances: DataFrame, p: Pattern) -> DataFrame:
     images = F.array(*[F.struct(*[F.col(f"u{a[v]}").alias(f"u{v}") for v in range(p.n)]) for a in automorphisms(p)])
     rest = [c for c in instances.columns if c not in {f"u{v}" for v in range(p.n)}]
     return instances.select(F.array_min(images).alias("_i"), *rest).select("_i.*", *rest)
-
-
-def default_plan(g: DataGraph, p: Pattern, sharing: str = "orbit") -> InterPlan:
-    return plan_inter(p, g.stats, sharing)

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from cutloom.plans.cost import GraphStats, signature
@@ -13,6 +13,10 @@ from cutloom.sources.graph import DataGraph
 from .search import inter_frontier
 
 
+#: Neighbours of a vertex that are ordered together when wedges are sampled.
+PAIR_CHUNK = 1024
+
+
 def graph_stats(edges: DataFrame) -> DataFrame:
     """One row: vertices, edges, mean and largest degree, bytes of an id pair per edge."""
     degree = edges.select(F.explode(F.array("src", "dst")).alias("v")).groupBy("v").agg(F.count("*").alias("d"))
@@ -25,10 +29,15 @@ def moment(g: DataGraph, sample: int = 64) -> GraphStats:
     r = degree.agg(F.count("*").alias("n"), F.sum("d").alias("m2"), F.sum(F.col("d") * F.col("d")).alias("d2"), F.sum("c").alias("c2")).first()
     n, m2 = r.n or 1, r.m2 or 1
     mid = g.adj_rows.filter(F.pmod(F.xxhash64("u"), F.lit(sample)) == 0) if n > 20 * sample else g.adj_rows
-    wedge = mid.select("u", F.col("v").alias("a")).join(mid.select("u", F.col("v").alias("b")), "u").filter("a < b")
-    wedge = wedge.filter(F.pmod(F.xxhash64("a", "b"), F.lit(4)) == 0)
+    # each neighbour is paired with the next one in a hashed order, so a hub has as many pairs as neighbours, not their
+    # square; a pair stands for half its vertex's degree. Hubs are ordered in chunks, so no task sorts a whole list.
+    chunk = F.pmod(F.xxhash64("v"), F.greatest(F.lit(1), F.expr(f"d div {PAIR_CHUNK}")))
+    near = mid.join(degree.filter("d > 1").select("u", "d"), "u").withColumn("chunk", chunk)
+    order = Window.partitionBy("u", "chunk").orderBy(F.xxhash64("u", "v"), "v")
+    wedge = near.select(F.col("v").alias("a"), F.lead("v").over(order).alias("b"), "d").filter("b is not null")
+    wedge = wedge.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), (F.col("d") / 2).alias("w"))
     closed = wedge.join(g.edges.select(F.col("src").alias("a"), F.col("dst").alias("b"), F.lit(1).alias("hit")), ["a", "b"], "left")
-    w = closed.agg(F.count("*").alias("w"), F.count("hit").alias("t")).first()
+    w = closed.agg(F.sum("w").alias("w"), F.sum(F.when(F.col("hit") == 1, F.col("w"))).alias("t")).first()
     closing = max((w.t or 0) / w.w if w.w else 0.0, m2 / n / max(1, n))
     return GraphStats(float(n), m2 / 2, (r.c2 or 0) / 2, m2 / n, (r.d2 or 1) / m2, min(1.0, closing))
 
