@@ -17,6 +17,7 @@ from cutloom.sources.graph import DataGraph
 from . import stats as statistics
 from .batching import batches, plan_batches
 from .expand import relabel
+from .local import fits, local_counts
 from .partition import partition_graph
 from .search import canonical, inter_counts, inter_instances, intra_counts, intra_frontier
 
@@ -30,6 +31,7 @@ class EngineOptions:
     sharing: str = "orbit"  # prefix, none
     search: str = "heuristic"  # greedy, exhaustive
     kernel: str = "join"  # lists, bsearch, scan
+    intra: str = "auto"  # counting inside partitions: arrays (one task holds a partition), rows (joins), auto by size
     compress: str = "none"  # last, tail (counting only)
     strategy: str = "partitioned"  # single, auto
     stats: str = "given"  # moment, sampled, exact
@@ -117,7 +119,9 @@ def phase_counts(g: DataGraph, p: Pattern | str, options: EngineOptions = Engine
         rows = None
         if "intra" in o.phases:
             order = plan_intra(p, g.stats, o.kernel)
-            rows = intra_counts(g, p, order, o.mode, o.kernel, o.compress).select(F.lit("intra").alias("phase"), F.col("rows").alias("instances"))
+            arrays = o.intra == "arrays" or (o.intra == "auto" and o.kernel == "join" and o.compress == "none" and fits(g))
+            counted = local_counts(g, p, order, o.mode) if arrays else intra_counts(g, p, order, o.mode, o.kernel, o.compress)
+            rows = counted.select(F.lit("intra").alias("phase"), F.col("rows").alias("instances"))
         if "inter" in o.phases:
             plan = inter_plan(g, p, o)
             todo = batches(plan_batches(plan, g.stats, o.theta_rows)) if o.theta_rows else [None]

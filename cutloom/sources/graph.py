@@ -24,6 +24,15 @@ class DataGraph:
     stats: GraphStats = field(default_factory=GraphStats)
     rows: DataFrame | None = None
     lists: DataFrame | None = None
+    largest_part: int | None = None
+    parts_count: int | None = None
+
+    @property
+    def n_parts(self) -> int:
+        """Number of partitions, counted once."""
+        if self.parts_count is None:
+            self.parts_count = self.parts.select("r").distinct().count()
+        return self.parts_count
 
     @property
     def adj_rows(self) -> DataFrame:

@@ -12,7 +12,8 @@ from cutloom.operators.search import inter_counts, staged_lists
 from cutloom.operators.stats import exact, moment, sampled
 from cutloom.plans.cost import GraphStats
 from cutloom.plans.pattern import CATALOGUE
-from cutloom.plans.planner import ExtendStep, plan_inter
+from cutloom.plans.planner import ExtendStep, full_constraints, plan_inter, plan_intra, steps
+from cutloom.plans.symmetry import automorphisms
 from cutloom.sources.graph import DataGraph
 from cutloom.sources.tables import edges_from
 
@@ -151,3 +152,57 @@ def test_estimators(tiny):
     true = exact(tiny, p, moment(tiny))
     assert true.rows[((), (0,))] == 6
     assert sampled(tiny, p, 2).rows.keys() == true.rows.keys()
+
+
+@pytest.mark.parametrize("mode", ["subgraphs", "mappings"])
+def test_array_search_counts_like_joins(spark, mode, monkeypatch):
+    """Every catalogue pattern on a random graph in three parts, with frontiers that have to be halved."""
+    import numpy as np
+
+    from cutloom.functions.durable import stored
+    from cutloom.operators import local
+
+    rng = np.random.default_rng(7)
+    pairs = {(int(a), int(b)) for a, b in rng.integers(0, 45, (700, 2)) if a < b and a % 3 == b % 3 or a + 1 == b}
+    e = stored(edges_from(spark.createDataFrame(sorted(pairs), "src long, dst long")), "e")
+    g = DataGraph(e, stored(spark.createDataFrame([(v, v % 3) for v in range(46)], "v long, r int"), "p"))
+    g.rows = stored(g.adj_rows.coalesce(1), "a")
+    g.stats = moment(g)
+    adj = {v: set() for v in range(46)}
+    for a, b in pairs:
+        if a % 3 == b % 3:
+            adj[a].add(b)
+            adj[b].add(a)
+
+    def brute(p):
+        def go(placed):
+            v = len(placed)
+            if v == p.n:
+                return 1
+            near = [adj[placed[w]] for w in p.neighbours[v] if w < v]
+            return sum(go([*placed, x]) for x in (set.intersection(*near) if near else adj) if x not in placed)
+
+        return go([])
+
+    names = list(CATALOGUE) if mode == "subgraphs" else ["star3", "diamond", "house"]
+    for name in names:
+        p = CATALOGUE[name]
+        whole = brute(p) if mode == "mappings" else brute(p) // len(automorphisms(p))
+        for limit in (50, local.GROW_ROWS):
+            order = plan_intra(p, g.stats)
+            path = steps(p, order, full_constraints(p) if mode == "subgraphs" else None)
+            monkeypatch.setattr(local, "GROW_ROWS", limit)
+            got = 0
+            for part in range(3):
+                u, v = (np.array(x) for x in zip(*[(a, b) for a in adj for b in adj[a] if a % 3 == part], strict=True))
+                one = local.Adjacency(u, v)
+                x, y = (one.pairs // one.n).astype(np.int32), one.near
+                for a, _ in path[0].smaller:
+                    keep = x < y if a == 1 else y < x
+                    x, y = x[keep], y[keep]
+                got += one.count([x, y], path[1:])
+            assert got == whole, name
+    for name in ("diamond", "star3"):
+        counts = [dict(phase_counts(g, name, EngineOptions(mode=mode, intra=i)).collect()) for i in ("arrays", "rows")]
+        assert counts[0] == counts[1] and counts[0]["intra"] > 0
+    assert local.fits(g)
