@@ -3,7 +3,9 @@
 Boosted trees on form features give each document's own evidence. Hosts and paths (a path lies within a host)
 get posterior rates by shrinking their mean evidence: a path toward its host, a host toward the global prior.
 How strongly is estimated from all documents by analysis of variance, so sparse sites stay near the prior. A
-document's posterior odds are its own odds times the ratio of its path's odds to the prior odds.
+document's posterior odds are its own odds times the ratio of its path's odds to the prior odds, where the rates of
+its path and host leave its own evidence out, so that nothing is counted twice. Host and path are any two columns;
+the registered query takes `source` as host and `lang` as path within it, as documents have no address.
 
 The trees are fitted on a bounded hash sample of labelled rows (TRAIN_ROWS); rates use all documents.
 
@@ -106,16 +108,16 @@ def posteriors(rows: DataFrame) -> DataFrame:
     top = total.crossJoin(_strength(hosts, total).withColumnRenamed("kappa", "kh")).crossJoin(_strength(paths, total).withColumnRenamed("kappa", "kp"))
     got = (top.select((F.col("S") / F.col("N")).alias("prior"), "kh", "kp").first()) or (None, None, None)
     prior, kh, kp = (x if x is not None else 1.0 for x in got)
-    host_rate = hosts.select(F.col("host").alias("of"), ((F.col("s") + kh * prior) / (F.col("n") + kh)).alias("host_rate"))
-    rates = paths.join(host_rate, F.col("host").eqNullSafe(F.col("of"))).select(
-        F.col("host").alias("h"), F.col("path").alias("w"), "host_rate", ((F.col("s") + kp * F.col("host_rate")) / (F.col("n") + kp)).alias("path_rate")
-    )
+    host_sums = hosts.select(F.col("host").alias("of"), F.col("n").alias("hn"), F.col("s").alias("hs"))
+    sums = paths.join(host_sums, F.col("host").eqNullSafe(F.col("of"))).select(F.col("host").alias("h"), F.col("path").alias("w"), "hn", "hs", F.col("n").alias("pn"), F.col("s").alias("ps"))
     logit = lambda c: F.log(c / (1 - c))
     near = lambda c: F.least(F.lit(1 - 1e-4), F.greatest(F.lit(1e-4), c))
-    rates = small_side(rates, "quality-rates")
-    joined = rows.join(rates, F.col("host").eqNullSafe(F.col("h")) & F.col("path").eqNullSafe(F.col("w")))
-    odds = logit(F.col("p")) + logit(near(F.col("path_rate"))) - logit(near(F.lit(prior)))
-    return joined.select("doc_id", "host", "path", "p", "host_rate", "path_rate", (1 / (1 + F.exp(-odds))).alias("posterior"))
+    joined = rows.join(small_side(sums, "quality-rates"), F.col("host").eqNullSafe(F.col("h")) & F.col("path").eqNullSafe(F.col("w")))
+    rate = lambda s, n, kappa, above: (s + kappa * above) / (n + kappa)
+    host_rate = rate(F.col("hs"), F.col("hn"), kh, F.lit(prior))
+    others = rate(F.col("ps") - F.col("p"), F.col("pn") - 1, kp, rate(F.col("hs") - F.col("p"), F.col("hn") - 1, kh, F.lit(prior)))
+    odds = logit(F.col("p")) + logit(near(others)) - logit(near(F.lit(prior)))
+    return joined.select("doc_id", "host", "path", "p", host_rate.alias("host_rate"), rate(F.col("ps"), F.col("pn"), kp, host_rate).alias("path_rate"), (1 / (1 + F.exp(-odds))).alias("posterior"))
 
 
 def judge(docs: DataFrame, labels: DataFrame, host: Column, path: Column, keep_at: float = KEEP_AT) -> DataFrame:
