@@ -20,6 +20,8 @@ from .common import lower_ascii, stored
 #: Bits of the survivor bitmap: 2^26 bits are 8 MB at most, whatever the input.
 BITMAP_BITS = 26
 PREFIX_CHARS = 128
+#: A group with more than one in so many of the rows is hot; there are never more hot groups than this.
+HOT_GROUPS = 10_000
 
 
 def _slot(length: Column, prefix_hash: Column) -> Column:
@@ -69,8 +71,13 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         "doc_id", F.col("doc_id").alias("keep_id"), F.lit(1).cast("long").alias("group_size"), "sha256"
     )
     rest = rows.filter("survivor").select("doc_id", "n_bytes", "sha256")
-    groups = rest.groupBy("n_bytes", "sha256").agg(F.max("doc_id").alias("keep_id"), F.count("*").alias("group_size"))
-    joined = rest.join(groups, ["n_bytes", "sha256"]).select("doc_id", "keep_id", "group_size", "sha256")
+    key, columns = ["n_bytes", "sha256"], ["doc_id", "keep_id", "group_size", "sha256"]
+    groups = stored(rest.groupBy(*key).agg(F.max("doc_id").alias("keep_id"), F.count("*").alias("group_size")), "dedup-groups")
+    # rows of a hot group meet it where they are; HOT_GROUPS rows at most are broadcast, whatever the input
+    hot = F.col("group_size") * HOT_GROUPS > rest.count()
+    met = rest.join(F.broadcast(groups.filter(hot)), key, "left")
+    cold = met.filter("group_size is null").select("doc_id", *key).join(groups.filter(~hot), key).select(*columns)
+    joined = met.filter("group_size is not null").select(*columns).unionByName(cold)
     return alone.unionByName(joined).withColumn("kept", F.col("doc_id") == F.col("keep_id"))
 
 
