@@ -640,3 +640,53 @@ def test_chain_of_near_copies_is_one_component(spark):
     rows = [(i, " ".join(stream[8 * d : 8 * d + 120])) for d, i in enumerate(ids)]
     got = ngram_join.near_components(spark.createDataFrame(rows, "doc_id long, text string").repartition(4)).collect()
     assert len(got) == 2000 and {r.component_id for r in got} == {0}
+
+
+def test_quality_posteriors_against_brute_force(spark):
+    """Posterior odds of each document from the sums of the others on its path and host."""
+    rng = np.random.default_rng(4)
+    rows = [(i, f"h{i % 3}" if i % 7 else None, f"p{i % 5}", float(rng.uniform(0.05, 0.95))) for i in range(120)]
+    got = {r.doc_id: r for r in quality.posteriors(spark.createDataFrame(rows, "doc_id long, host string, path string, p double")).collect()}
+    p = np.array([r[3] for r in rows])
+    hosts, paths = np.array([str(r[1]) for r in rows]), np.array([f"{r[1]}/{r[2]}" for r in rows])
+
+    def kappa(keys):
+        sizes = {k: (keys == k).sum() for k in set(keys)}
+        sm = sum(p[keys == k].sum() ** 2 / n for k, n in sizes.items())
+        within = max(1e-9, ((p**2).sum() - sm) / max(1, len(p) - len(sizes)))
+        between = (sm - p.sum() ** 2 / len(p) - (len(sizes) - 1) * within) / (len(p) - sum(n * n for n in sizes.values()) / len(p))
+        return min(1e6, max(1.0, within / max(1e-9, between)))
+
+    kh, kp, prior = kappa(hosts), kappa(paths), p.mean()
+    logit = lambda x: np.log(x / (1 - x))
+    for i in range(len(rows)):
+        host = (p[hosts == hosts[i]].sum() - p[i] + kh * prior) / ((hosts == hosts[i]).sum() - 1 + kh)
+        path = (p[paths == paths[i]].sum() - p[i] + kp * host) / ((paths == paths[i]).sum() - 1 + kp)
+        assert abs(logit(got[i].posterior) - (logit(p[i]) + logit(path) - logit(prior))) < 1e-6
+
+
+def test_exact_groups_hot_and_cold(spark, monkeypatch):
+    """The same groups whether they are met by broadcast or by a join."""
+    rows = [(i, f"text {i % 40}" if i % 3 else "one text") for i in range(300)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    want = sorted(map(tuple, exact_dedup.exact_groups(docs).collect()))
+    for hot in (1, 8):
+        monkeypatch.setattr(exact_dedup, "HOT_GROUPS", hot)
+        assert sorted(map(tuple, exact_dedup.exact_groups(docs).collect())) == want
+    assert Counter(r[2] for r in want)[100] == 100
+
+
+def test_stages_of_the_pipeline_on_edge_inputs(spark, docs, empty, sf):
+    """Nulls, repeats, clashing names and empty tables: no crash, whole rows, and only rows of the input."""
+    import corpus_pipeline
+
+    labels = corpus_pipeline.queries.table(spark, sf, "labels")
+    assert labels.count()
+    for table, n in ((docs, len(ROWS)), (empty, 0)):
+        kept = [set(map(str, table.collect()))]
+        for name, stage in corpus_pipeline.STAGES[:-1]:
+            got = corpus_pipeline.common.stored(stage(spark, table, sf), f"edge-{name}")
+            assert got.columns == table.columns and got.count() <= n
+            assert {str(r) for r in got.collect()} <= kept[0]
+        packed = corpus_pipeline.STAGES[-1][1](spark, table, sf)
+        assert packed.filter("piece = 0").count() == n
