@@ -14,6 +14,7 @@ table gives no rows; other columns are never read.
 from __future__ import annotations
 
 import json
+import re
 import zlib
 from collections.abc import Iterator
 
@@ -64,6 +65,7 @@ class BestFit:
 
 #: Longest run of white space that the encoder's split pattern is given; its matcher needs stack for such a run.
 LONG_GAP = 512
+_FOUR = re.compile(r"\s{4}")
 
 
 class ByteBpe:
@@ -93,7 +95,8 @@ class ByteBpe:
     def _parts(self, text: str, ends: tuple[str, ...]) -> Iterator[tuple[str, bool]]:
         """(part, whether it is one piece of white space) of a text, in order; a run before one of `ends` is whole."""
         at = 0
-        if len(text) >= LONG_GAP:
+        # a long run covers four places in a row of those that are looked at first
+        if len(text) >= LONG_GAP and _FOUR.search(text[:: LONG_GAP // 4]):
             for m in self.long_gap.finditer(text):
                 last = m.end() - (m.end() < len(text) and not text.startswith(ends, m.end()))
                 yield text[at : m.start()], False
