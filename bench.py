@@ -37,9 +37,10 @@ def main() -> None:
     runs = {}
     for n in ("double_square", "diamond", "house", "k4"):
         runs[f"engine_{n}_event"] = lambda n=n: count_subgraphs(event, n).collect()
-    for n in ("diamond", "k4"):
+    for n in ("double_square", "diamond", "house", "k4"):
         runs[f"ondemand_{n}_event"] = lambda n=n: count(baselines.on_demand(event, n))
         runs[f"local_first_{n}_event"] = lambda n=n: count(baselines.local_first(event, n))
+    for n in ("diamond", "k4"):
         runs[f"compressed_{n}_event"] = lambda n=n: count_subgraphs(event, n, EngineOptions(compress="tail")).collect()
     for n in ("diamond", "k4"):
         p = pattern(n)
@@ -54,7 +55,7 @@ def main() -> None:
             run()
         out[name] = round((time.perf_counter() - began) / repeats, 3)
     ratios = {f"sharing_speedup_{n}": round(out[f"per_order_{n}_brand"] / out[f"shared_{n}_brand"], 2) for n in ("diamond", "k4")}
-    ratios |= {f"over_{m}_{n}": round(out[f"{m}_{n}_event"] / out[f"engine_{n}_event"], 2) for n in ("diamond", "k4") for m in ("ondemand", "local_first")}
+    ratios |= {f"over_{m}_{n}": round(out[f"{m}_{n}_event"] / out[f"engine_{n}_event"], 2) for n in ("double_square", "diamond", "house", "k4") for m in ("ondemand", "local_first")}
     print(json.dumps({"metric": "subgraph_queries_total", "value": round(sum(out.values()), 3), "unit": "sec", "queries": out, "ratios": ratios, "sf": sf_dir.rsplit("sf", 1)[-1].strip("/")}))
     spark.stop()
 
