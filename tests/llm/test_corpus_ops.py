@@ -690,3 +690,21 @@ def test_stages_of_the_pipeline_on_edge_inputs(spark, docs, empty, sf):
             assert {str(r) for r in got.collect()} <= kept[0]
         packed = corpus_pipeline.STAGES[-1][1](spark, table, sf)
         assert packed.filter("piece = 0").count() == n
+
+
+def test_recall_on_the_given_embeddings(spark, sf):
+    """The registered query against brute force over all rows of the table."""
+    folder = sf.replace("0.001", "0.01")
+    rows = [(r.vec_id, np.array(r.embedding, float)) for r in queries.table(spark, folder, "embeddings").collect() if r.embedding is not None and None not in r.embedding]
+    rows = [(i, v) for i, v in rows if np.isfinite(v).all() and v.any()]
+    ids, x = np.array([i for i, _ in rows]), np.stack([v for _, v in rows])
+    got = defaultdict(list)
+    for r in queries.op4_learned_partitions(spark, folder).orderBy("query_id", "rank").collect():
+        got[r.query_id].append(r.vec_id)
+    hit = wanted = 0
+    for q in np.flatnonzero(ids % 20 == 0):
+        s = x @ x[q]
+        s[q] = -np.inf
+        best = ids[np.lexsort((ids, -s))[: min(20, len(ids) - 1)]]
+        hit, wanted = hit + len(set(best.tolist()) & set(got[int(ids[q])])), wanted + len(best)
+    assert wanted and hit >= 0.9 * wanted
