@@ -31,6 +31,11 @@ def seconds(run: Callable[[], object], repeats: int = 3) -> float:
     return (time.perf_counter() - began) / repeats
 
 
+def speedup(base: float, ours: float) -> float | None:
+    """How many times less ours is than the base, in seconds, rows or lists."""
+    return round(base / ours, 3) if ours else None
+
+
 def noop(df: DataFrame) -> None:
     """Run a plan to its last row without keeping anything."""
     df.write.mode("overwrite").format("noop").save()
@@ -52,3 +57,17 @@ def breakdown(g, p, options=None, repeats: int = 1) -> dict[str, float]:
         moved += max(0.0, ends[-1] - ends[0])
     lists = staged_lists(g, plan, "subgraphs").agg(F.sum("lists"), F.sum("entries")).first()
     return {"total_s": total, "communication_s": min(moved, total), "computation_s": max(0.0, total - moved), "lists": float(lists[0] or 0), "list_entries": float(lists[1] or 0)}
+
+
+def baseline_breakdown(g, p, method: str, repeats: int = 1) -> dict[str, float]:
+    """The same split for on-demand and local-first search: communication is what the levels that fetch lists across
+    partitions add to their seeds (of all vertices, or of the remote pass), computation all else."""
+    from cutloom.operators import baselines
+    from cutloom.plans.pattern import pattern
+
+    p = pattern(p)
+    total = seconds(lambda: baselines.METHODS[method](g, p).count(), repeats)
+    ends = [seconds(lambda l=l: baselines.fetching_rows(g, p, method, upto=l).count(), repeats) for l in (2, p.n)]
+    moved = min(total, max(0.0, ends[1] - ends[0]))
+    lists = baselines.fetched_lists(g, p, method).first()[0]
+    return {"total_s": total, "communication_s": moved, "computation_s": total - moved, "lists": float(lists)}

@@ -66,17 +66,25 @@ def local_first(g: DataGraph, p: Pattern | str) -> DataFrame:
     return out
 
 
-def fetched_lists(g: DataGraph, p: Pattern | str, method: str) -> DataFrame:
-    """(lists): distinct adjacency lists that on_demand or local_first's remote pass fetches, summed over levels."""
-    p = pattern(p)
+def fetching_rows(g: DataGraph, p: Pattern, method: str, upto: int) -> DataFrame:
+    """Partial occurrences of a level for which on_demand, or local_first's remote pass, fetches lists."""
     order = plan_intra(p, g.stats)
-    path = steps(p, order, order_constraints(automorphisms(p)))
+    path = steps(p, order, order_constraints(automorphisms(p)))[: upto - 1]
     rows = inner_seeds(g, path[0], local=False)
     if method == "local_first":
         span = p.span(order[0])
         near = border_distance(g, span + 1).filter(F.col("dist") <= span).select(F.col("v").alias("x1"))
         rows = rows.join(near, "x1", "left_semi")
-    out = None
+    for s in path[1:]:
+        rows = extend(rows, g, s, inter=False)
+    return rows
+
+
+def fetched_lists(g: DataGraph, p: Pattern | str, method: str) -> DataFrame:
+    """(lists): distinct adjacency lists that on_demand or local_first's remote pass fetches, summed over levels."""
+    p = pattern(p)
+    path = steps(p, plan_intra(p, g.stats), order_constraints(automorphisms(p)))
+    rows, out = fetching_rows(g, p, method, 2), None
     for s in path[1:]:
         need = rows.select(F.explode(F.array(*[F.col(f"x{b}") for b in s.backs])).alias("u")).distinct().agg(F.count("*").alias("lists"))
         out = need if out is None else out.unionByName(need)

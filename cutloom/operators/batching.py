@@ -5,8 +5,17 @@ from __future__ import annotations
 from collections.abc import Iterator
 from math import ceil
 
+from pyspark.sql import functions as F
+
 from cutloom.plans.cost import GraphStats, signature
 from cutloom.plans.planner import InterPlan
+from cutloom.sources.graph import DataGraph
+
+from .search import inter_frontier, searched_groups
+
+#: How often a bucket may be halved, and the number of buckets beyond which none is halved further.
+HALVINGS = 8
+MOST_BUCKETS = 1 << 16
 
 
 def plan_batches(plan: InterPlan, stats: GraphStats, theta_rows: int) -> int:
@@ -16,6 +25,38 @@ def plan_batches(plan: InterPlan, stats: GraphStats, theta_rows: int) -> int:
     return max(1, ceil(most / share))
 
 
-def batches(n: int) -> Iterator[tuple[int, int]]:
-    """Hash buckets of anchors; a bucket can be run again by its number, and its output replaced."""
-    return ((i, n) for i in range(n))
+def bucket_rows(g: DataGraph, plan: InterPlan, mode: str, buckets: int) -> dict[int, int]:
+    """Rows of the third level by anchor bucket, over all groups; one number a bucket comes to the driver."""
+    bucket = F.pmod(F.xxhash64("a_lo", "a_hi"), F.lit(buckets)).alias("bucket")
+    out = None
+    for group in searched_groups(plan, mode):
+        rows = inter_frontier(g, plan.pattern, group.representative, mode, upto=min(3, plan.pattern.n)).select(bucket)
+        out = rows if out is None else out.unionByName(rows)
+    return {r.bucket: r["count"] for r in out.groupBy("bucket").count().collect()}
+
+
+def batches(g: DataGraph, plan: InterPlan, mode: str, theta_rows: int) -> Iterator[tuple[int, int]]:
+    """Hash buckets of anchors (i of b); one whose third level holds more than its share of theta_rows is halved.
+
+    A bucket can be run again by its numbers, and its output replaced. One anchor is never divided.
+    """
+    mode = "mappings" if plan.sharing == "prefix" else mode
+    b = plan_batches(plan, g.stats, theta_rows)
+    halvings = max(0, min(HALVINGS, (MOST_BUCKETS // b).bit_length() - 1))
+    load = [bucket_rows(g, plan, mode, b << halvings)]
+    for h in range(halvings, 0, -1):
+        coarse: dict[int, int] = {}
+        for i, n in load[0].items():
+            coarse[i % (b << (h - 1))] = coarse.get(i % (b << (h - 1)), 0) + n
+        load.insert(0, coarse)
+
+    def halved(i: int, h: int) -> Iterator[tuple[int, int]]:
+        n = load[h].get(i, 0)
+        if n and (n * plan.pattern.n <= theta_rows or h == halvings):
+            yield i, b << h
+        elif n:
+            yield from halved(i, h + 1)
+            yield from halved(i + (b << h), h + 1)
+
+    found = [x for i in range(b) for x in halved(i, 0)]
+    return iter(found or [(0, b)])  # anchors without a third vertex are in no instance

@@ -53,10 +53,15 @@ def instances_per_row(tail: list[int]) -> Column:
     raise ValueError("tails of at most three vertices")
 
 
-def unfold(frontier: DataFrame, tail: list[int]) -> DataFrame:
-    """The plain frontier again: late explode with distinctness."""
-    for i, l in enumerate(tail):
+def unfold(frontier: DataFrame, tail: list[ExtendStep]) -> DataFrame:
+    """The plain frontier again: late explode, then distinctness and order between tail vertices."""
+    levels = [s.level for s in tail]
+    for i, s in enumerate(tail):
+        l = s.level
         frontier = frontier.withColumn("_c", F.explode(f"c{l}")).withColumn(f"x{l}", F.col("_c.v")).withColumn(f"q{l}", F.col("_c.r")).drop("_c", f"c{l}")
-        for k in tail[:i]:
+        for k in levels[:i]:
             frontier = frontier.filter(F.col(f"x{k}") != F.col(f"x{l}"))
+        for a, b in s.smaller:
+            if min(a, b) >= levels[0]:
+                frontier = frontier.filter(F.col(f"x{a}") < F.col(f"x{b}"))
     return frontier

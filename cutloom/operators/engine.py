@@ -15,11 +15,11 @@ from cutloom.plans.planner import InterPlan, plan_inter, plan_intra
 from cutloom.sources.graph import DataGraph
 
 from . import stats as statistics
-from .batching import batches, plan_batches
+from .batching import batches
 from .expand import relabel
 from .local import fits, local_counts
 from .partition import partition_graph
-from .search import canonical, inter_counts, inter_instances, intra_counts, intra_frontier
+from .search import canonical, inter_counts, inter_instances, intra_counts, intra_frontier, least_images
 
 #: Edge rows below which a graph is searched whole.
 SINGLE_EDGES = 2_000_000
@@ -32,7 +32,7 @@ class EngineOptions:
     search: str = "heuristic"  # greedy, exhaustive
     kernel: str = "join"  # lists, bsearch, scan
     intra: str = "auto"  # counting inside partitions: arrays (one task holds a partition), rows (joins), auto by size
-    compress: str = "none"  # last, tail (counting only)
+    compress: str = "none"  # last, tail
     strategy: str = "partitioned"  # single, auto
     stats: str = "given"  # moment, sampled, exact
     staged: bool = False
@@ -73,7 +73,7 @@ def enumerate_subgraphs(g: DataGraph, p: Pattern | str, options: EngineOptions =
     order = plan_intra(p, g.stats, o.kernel)
     single = o.strategy == "single"
     if "intra" in o.phases or single:
-        rows = relabel(intra_frontier(g, p, order, o.mode, o.kernel, local=not single), [order], with_parts=single)
+        rows = relabel(intra_frontier(g, p, order, o.mode, o.kernel, local=not single, compress=o.compress), [order], with_parts=single)
         if single:
             crossing = F.size(F.array_distinct("parts")) > 1
             rows = rows.withColumn("phase", F.when(crossing, "inter").otherwise("intra")).drop("parts")
@@ -83,12 +83,11 @@ def enumerate_subgraphs(g: DataGraph, p: Pattern | str, options: EngineOptions =
         out = canonical(rows, p) if o.mode == "subgraphs" else rows
     if "inter" in o.phases and not single:
         plan = inter_plan(g, p, o)
-        todo = batches(plan_batches(plan, g.stats, o.theta_rows)) if o.theta_rows else [None]
+        todo = batches(g, plan, o.mode, o.theta_rows) if o.theta_rows else [None]
         for b in todo:
-            rows = inter_instances(g, plan, o.mode, o.kernel, o.staged, b)
+            rows = inter_instances(g, plan, o.mode, o.kernel, o.staged, b, compress=o.compress)
             if o.mode == "subgraphs":
-                rows = canonical(rows, p)
-                rows = rows.distinct() if plan.sharing == "prefix" else rows
+                rows = least_images(rows, p) if plan.sharing == "prefix" else canonical(rows, p)
             rows = rows.withColumn("phase", F.lit("inter"))
             if o.theta_rows:
                 rows = stored(rows, "instances")  # a bucket is done before the next begins
@@ -124,7 +123,7 @@ def phase_counts(g: DataGraph, p: Pattern | str, options: EngineOptions = Engine
             rows = counted.select(F.lit("intra").alias("phase"), F.col("rows").alias("instances"))
         if "inter" in o.phases:
             plan = inter_plan(g, p, o)
-            todo = batches(plan_batches(plan, g.stats, o.theta_rows)) if o.theta_rows else [None]
+            todo = batches(g, plan, o.mode, o.theta_rows) if o.theta_rows else [None]
             for b in todo:
                 if plan.sharing == "prefix":
                     part = inter_instances(g, plan, "mappings", o.kernel, batch=b).agg(F.count("*").alias("instances"))

@@ -12,6 +12,9 @@ from cutloom.sources.graph import DataGraph
 
 #: A coarse graph of at most so many vertices and edges is cut on the driver.
 COARSE_VERTICES, COARSE_EDGES = 20_000, 400_000
+#: Gains below this are ordered exactly, larger ones by powers of two; each class is taken in slices.
+EXACT_GAINS = 32
+GAIN_SLICES = 256
 
 
 def partition_count(graph_bytes: int, memory_bytes: int, reserve_bytes: int) -> int:
@@ -64,19 +67,29 @@ def _moves(both: DataFrame, labels: DataFrame, k: int, room: float, step: int, n
     )
     best = best.select("v", "r", "size", (-F.col("top.col2")).alias("to"), (F.col("top.pull") - F.col("stay")).alias("gain"))
     wish = best.filter((F.col("gain") > 0) & ((F.col("to") > F.col("r")) if step % 2 == 0 else (F.col("to") < F.col("r"))))
-    # a part takes its wishes by gain until it is full; a slice of the hash space stands for equal chances at scale
+    # a part takes its wishes by gain until it is full. What is ordered is a histogram of bounded size for each part:
+    # gain classes, each in slices of the hash space, so no task sorts a part's vertices.
+    level = F.when(F.col("gain") < EXACT_GAINS, F.col("gain")).otherwise(EXACT_GAINS + F.floor(F.log2(F.col("gain") / EXACT_GAINS))).cast("int")
+    wish = wish.select(F.col("v").alias("m"), "to", "size", level.alias("level"), F.pmod(F.xxhash64("v"), F.lit(GAIN_SLICES)).alias("slice"))
     load = labels.groupBy(F.col("r").alias("to")).agg(F.sum("size").alias("load"))
-    rank = Window.partitionBy("to").orderBy(F.desc("gain"), "v").rowsBetween(Window.unboundedPreceding, 0)
-    moved = wish.join(F.broadcast(load), "to").withColumn("added", F.sum("size").over(rank)).filter(F.col("load") + F.col("added") <= room).select(F.col("v").alias("m"), "to")
-    return labels.join(moved, labels["v"] == moved["m"], "left").select("v", F.coalesce("to", "r").cast("int").alias("r"), "size")
+    rank = Window.partitionBy("to").orderBy(F.desc("level"), "slice").rowsBetween(Window.unboundedPreceding, 0)
+    steps = wish.groupBy("to", "level", "slice").agg(F.sum("size").alias("n")).withColumn("added", F.sum("n").over(rank))
+    open_ = steps.join(F.broadcast(load), "to").filter(F.col("load") + F.col("added") <= room).select("to", "level", "slice")
+    moved = wish.join(open_, ["to", "level", "slice"]).select("m", "to")
+    return labels.join(moved, labels["v"] == moved["m"], "left").select("v", F.coalesce("to", "r").cast("int").alias("r"), "size", F.col("m").isNotNull().alias("moved"))
 
 
 def refine(edges: DataFrame, labels: DataFrame, k: int, balance: float, rounds: int = 5) -> DataFrame:
     """Rounds of capped moves that lower the number (or weight) of cut edges."""
     both = stored(_weighted(edges), "weighted")
     room = balance * (labels.agg(F.sum("size")).first()[0] or 0) / k + 1
+    still = 0
     for step in range(rounds):
-        labels = stored(_moves(both, labels, k, room, step), "labels")
+        after = stored(_moves(both, labels, k, room, step), "labels")
+        still = 0 if after.filter("moved").limit(1).count() else still + 1
+        labels = after.drop("moved")
+        if still == 2:  # neither direction has a move left
+            break
     return labels
 
 

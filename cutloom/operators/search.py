@@ -2,15 +2,16 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from cutloom.functions.durable import stored
 from cutloom.plans.pattern import Pattern
 from cutloom.plans.planner import ExtendStep, InterPlan, OrderGroup, anchor_constraints, full_constraints, prefix_groups, steps
 from cutloom.plans.symmetry import automorphisms
 from cutloom.sources.graph import DataGraph
 
-from .compress import compressed, instances_per_row, tail_length
+from .compress import compressed, instances_per_row, tail_length, unfold
 from .expand import extend, inner_seeds, inter_seeds, relabel
 
 
@@ -27,16 +28,29 @@ def batch_filter(frontier: DataFrame, batch: tuple[int, int] | None, cols: tuple
     return frontier.filter(F.pmod(F.xxhash64(*cols), F.lit(batch[1])) == batch[0])
 
 
-def intra_frontier(g: DataGraph, p: Pattern, order: tuple[int, ...], mode: str = "subgraphs", kernel: str = "join", local: bool = True, upto: int | None = None) -> DataFrame:
+def intra_frontier(g: DataGraph, p: Pattern, order: tuple[int, ...], mode: str = "subgraphs", kernel: str = "join", local: bool = True, upto: int | None = None, compress: str = "none") -> DataFrame:
     """Occurrences inside partitions (local), or everywhere in one search (not local)."""
     path = steps(p, order, full_constraints(p) if mode == "subgraphs" else None)[: (upto or p.n) - 1]
-    return grow(inner_seeds(g, path[0], local), g, path[1:], kernel, inter=False, local=local)
+    seeds = inner_seeds(g, path[0], local)
+    if compress != "none" and p.n > 2 and not upto:
+        return _unpacked(seeds, g, p, order, path, kernel, compress, inter=False, local=local)
+    return grow(seeds, g, path[1:], kernel, inter=False, local=local)
 
 
-def inter_frontier(g: DataGraph, p: Pattern, order: tuple[int, ...], mode: str, kernel: str = "join", staged: bool = False, batch: tuple[int, int] | None = None, upto: int | None = None) -> DataFrame:
+def inter_frontier(g: DataGraph, p: Pattern, order: tuple[int, ...], mode: str, kernel: str = "join", staged: bool = False, batch: tuple[int, int] | None = None, upto: int | None = None, compress: str = "none") -> DataFrame:
     """Crossing partial occurrences of one order, its first two vertices on an anchor."""
     path = steps(p, order, anchor_constraints(p, order) if mode == "subgraphs" else None)[: (upto or p.n) - 1]
-    return grow(batch_filter(inter_seeds(g, path[0]), batch), g, path[1:], kernel, inter=True, staged=staged)
+    seeds = batch_filter(inter_seeds(g, path[0]), batch)
+    if compress != "none" and p.n > 2 and not upto:
+        return _unpacked(seeds, g, p, order, path, kernel, compress, inter=True, staged=staged)
+    return grow(seeds, g, path[1:], kernel, inter=True, staged=staged)
+
+
+def _unpacked(seeds: DataFrame, g: DataGraph, p: Pattern, order: tuple[int, ...], path: list[ExtendStep], kernel: str, compress: str, inter: bool, local: bool = False, staged: bool = False) -> DataFrame:
+    """Complete occurrences whose last vertices stay candidate arrays until the end."""
+    tail = path[-(1 if compress == "last" else tail_length(p, order)) :]
+    body = grow(seeds, g, path[1 : len(path) - len(tail)], kernel, inter, local, staged)
+    return unfold(compressed(body, g, tail, inter, local), tail)
 
 
 def searched_groups(plan: InterPlan, mode: str) -> list[OrderGroup]:
@@ -49,13 +63,13 @@ def searched_groups(plan: InterPlan, mode: str) -> list[OrderGroup]:
     return groups
 
 
-def inter_instances(g: DataGraph, plan: InterPlan, mode: str = "subgraphs", kernel: str = "join", staged: bool = False, batch: tuple[int, int] | None = None, with_parts: bool = False) -> DataFrame:
+def inter_instances(g: DataGraph, plan: InterPlan, mode: str = "subgraphs", kernel: str = "join", staged: bool = False, batch: tuple[int, int] | None = None, with_parts: bool = False, compress: str = "none") -> DataFrame:
     """Crossing instances (u0..): each group searched once, its rows given to all its orders."""
     if plan.sharing == "prefix":
         return prefix_instances(g, plan, kernel, batch)
     out = None
     for group in searched_groups(plan, mode):
-        rows = relabel(inter_frontier(g, plan.pattern, group.representative, mode, kernel, staged, batch), list(group.orders), with_parts)
+        rows = relabel(inter_frontier(g, plan.pattern, group.representative, mode, kernel, staged, batch, compress=compress), list(group.orders), with_parts)
         out = rows if out is None else out.unionByName(rows)
     return out
 
@@ -95,15 +109,17 @@ def intra_counts(g: DataGraph, p: Pattern, order, mode: str = "subgraphs", kerne
 def prefix_instances(g: DataGraph, plan: InterPlan, kernel: str = "join", batch: tuple[int, int] | None = None) -> DataFrame:
     """Mappings by prefix sharing: orders stay together as long as their prefixes are equivalent, then fork.
 
-    A shared prefix is one plan node; its children are joins on the same exchange, which Spark reuses.
+    A prefix below which orders fork is stored once and read by each child.
     """
     p = plan.pattern
 
     def below(frontier: DataFrame, orders: tuple, level: int) -> DataFrame:
         if level == p.n:
             return relabel(frontier, list(orders))
-        out = None
-        for group in prefix_groups(p, orders, level + 1):
+        out, groups = None, prefix_groups(p, orders, level + 1)
+        if len(groups) > 1 and level > 2:
+            frontier = stored(frontier, "fork")
+        for group in groups:
             s = steps(p, group.representative)[level - 1]
             rows = below(extend(frontier, g, s, kernel, inter=True), group.orders, level + 1)
             out = rows if out is None else out.unionByName(rows)
@@ -137,8 +153,17 @@ def staged_lists(g: DataGraph, plan: InterPlan, mode: str = "mappings") -> DataF
     return out
 
 
+def _images(p: Pattern) -> Column:
+    return F.array(*[F.struct(*[F.col(f"u{a[v]}").alias(f"u{v}") for v in range(p.n)]) for a in automorphisms(p)])
+
+
+def least_images(mappings: DataFrame, p: Pattern) -> DataFrame:
+    """Of all mappings of an instance, the one that is its least automorphic image: a filter, in place of distinct."""
+    own = F.struct(*[F.col(f"u{v}").alias(f"u{v}") for v in range(p.n)])
+    return mappings.filter(own == F.array_min(_images(p)))
+
+
 def canonical(instances: DataFrame, p: Pattern) -> DataFrame:
     """Each instance as the least of its automorphic images, so that methods can be compared row by row."""
-    images = F.array(*[F.struct(*[F.col(f"u{a[v]}").alias(f"u{v}") for v in range(p.n)]) for a in automorphisms(p)])
     rest = [c for c in instances.columns if c not in {f"u{v}" for v in range(p.n)}]
-    return instances.select(F.array_min(images).alias("_i"), *rest).select("_i.*", *rest)
+    return instances.select(F.array_min(_images(p)).alias("_i"), *rest).select("_i.*", *rest)

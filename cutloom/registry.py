@@ -93,8 +93,12 @@ def _register() -> None:
             _add(f"compress_{c}_{n}", lambda s, d, c=c, n=n: count_subgraphs(lists_of(prepared(s, d, "brand")), n, EngineOptions(compress=c)), oracle.count_sql(n, "brand"))
     for kernel in ("lists", "bsearch", "scan"):
         _add(f"kernel_{kernel}_diamond", lambda s, d, k=kernel: count_subgraphs(lists_of(prepared(s, d, "brand")), "diamond", EngineOptions(kernel=k)), count)
+    for c, n in (("last", "diamond"), ("tail", "star3"), ("tail", "square")):
+        _add(f"list_compress_{c}_{n}", lambda s, d, c=c, n=n: enumerate_subgraphs(lists_of(prepared(s, d, "event")), n, EngineOptions(compress=c)), oracle.list_sql(n, "event"))
+    _add("list_prefix_diamond", lambda s, d: enumerate_subgraphs(prepared(s, d, "brand"), "diamond", EngineOptions(sharing="prefix")), oracle.list_sql("diamond", "brand"))
     _add("staged_diamond", lambda s, d: count_subgraphs(prepared(s, d, "brand"), "diamond", EngineOptions(staged=True)), count)
     _add("batched_diamond", lambda s, d: count_subgraphs(prepared(s, d, "brand"), "diamond", EngineOptions(theta_rows=100_000)), count)
+    _add("batched_list_diamond", lambda s, d: enumerate_subgraphs(prepared(s, d, "brand"), "diamond", EngineOptions(theta_rows=400_000)), oracle.list_sql("diamond", "brand"))
     _add("single_diamond", lambda s, d: count_subgraphs(prepared(s, d, "brand"), "diamond", EngineOptions(strategy="single")), count)
     gap = oracle.instances_sql(pattern("square"), "brand")
     _add("induced_square", lambda s, d: count_subgraphs(prepared(s, d, "brand"), "square", EngineOptions(induced=True)), gap + "SELECT count(*) AS instances FROM inst WHERE NOT EXISTS (SELECT 1 FROM adj WHERE adj.u = u0 AND adj.v = u2) AND NOT EXISTS (SELECT 1 FROM adj WHERE adj.u = u1 AND adj.v = u3)")
@@ -138,12 +142,13 @@ def _register() -> None:
     _add("workload_intra_share", lambda s, d: workloads.intra_shares(s, d, methods=("engine",)), shares)
     _add("workload_intra_share_local", lambda s, d: workloads.intra_shares(s, d, methods=("local_first",)))
     groups = {n: z.count(",") + 1 for n, _, _, _, z, _ in SYMMETRIES}
-    saved = " UNION ALL ".join(
-        f"SELECT '{n}' AS pattern, {groups[n]} AS groups, s.n AS shared_rows, a.instances AS per_order_rows, a.instances - s.n AS saved_rows, a.instances / s.n AS row_ratio "
-        f"FROM (SELECT CAST(sum(rows) AS BIGINT) AS n FROM ({oracle.representative_rows_sql(n, 'brand')})) s, ({oracle.count_sql(n, 'brand', 'mappings', 'inter')}) a"
-        for n in ("triangle", "square", "diamond", "k4", "tailed_triangle")
-    )
-    _add("workload_sharing", lambda s, d: workloads.sharing(s, d), saved)
+    for key, graph, names in (("workload_sharing", "brand", ("triangle", "square", "diamond", "k4", "tailed_triangle")), ("workload_sharing_returned", "returned", ("triangle", "diamond", "k4"))):
+        saved = " UNION ALL ".join(
+            f"SELECT '{n}' AS pattern, {groups[n]} AS groups, s.n AS shared_rows, a.instances AS per_order_rows, a.instances - s.n AS saved_rows, a.instances / s.n AS row_ratio "
+            f"FROM (SELECT CAST(sum(rows) AS BIGINT) AS n FROM ({oracle.representative_rows_sql(n, graph)})) s, ({oracle.count_sql(n, graph, 'mappings', 'inter')}) a"
+            for n in names
+        )
+        _add(key, lambda s, d, g=graph, names=names: workloads.sharing(s, d, g, names), saved)
     same = "SELECT 'diamond' AS pattern, 'brand' AS graph, method, instances FROM (" + count + ") CROSS JOIN (VALUES ('engine'), " + ", ".join(f"('{m}')" for m in baselines.METHODS) + ") m(method)"
     _add("workload_methods", lambda s, d: workloads.compare_methods(s, d), same)
     each = " UNION ALL ".join(f"SELECT * FROM (SELECT '{g}' AS graph, method, instances FROM ({oracle.count_sql('diamond', g)}) CROSS JOIN (VALUES ('engine'), ('ondemand'), ('edge_join')) m(method))" for g in ("brand", "event", "returned", "custpart"))

@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from cutloom.functions.durable import stored
-from cutloom.functions.metrics import METRICS_SCHEMA, breakdown, intra_ratio, redundancy, seconds
+from cutloom.functions.metrics import METRICS_SCHEMA, baseline_breakdown, breakdown, intra_ratio, redundancy
 from cutloom.operators import baselines
 from cutloom.operators.engine import EngineOptions, count_subgraphs, enumerate_subgraphs, phase_counts, within
 from cutloom.operators.partition import partition_graph, partition_quality
@@ -66,8 +66,9 @@ def _labelled(df: DataFrame, **values) -> DataFrame:
     return df.select(*[F.lit(v).alias(k) for k, v in values.items()], *df.columns)
 
 
-def framework(spark: SparkSession, sf_dir: str, graph: str = "event", names=("diamond", "k4"), timed: bool = False) -> DataFrame:
-    """Engine, on-demand and local-first search: lists fetched across partitions by each (and seconds, if timed).
+def framework(spark: SparkSession, sf_dir: str, graph: str = "event", names=("double_square", "diamond", "house", "k4"), timed: bool = False) -> DataFrame:
+    """Engine, on-demand and local-first search: lists fetched across partitions by each (and seconds, with their split in
+    communication and computation, if timed).
 
     (pattern, method, instances, lists): the engine fetches lists for its inter phase only; the others for every
     level of every instance that no local pass has found.
@@ -85,8 +86,12 @@ def framework(spark: SparkSession, sf_dir: str, graph: str = "event", names=("di
     rows = _union(out)
     if not timed:
         return rows
-    times = [(n, m, s) for n in names for m, s in (("engine", seconds(lambda n=n: count_subgraphs(g, n).collect(), 1)), ("ondemand", seconds(lambda n=n: baselines.on_demand(g, n).count(), 1)), ("local_first", seconds(lambda n=n: baselines.local_first(g, n).count(), 1)))]
-    return rows.join(spark.createDataFrame(times, "pattern string, method string, seconds double"), ["pattern", "method"])
+    times = []
+    for n in names:
+        for m in ("engine", "ondemand", "local_first"):
+            split = breakdown(g, n) if m == "engine" else baseline_breakdown(g, n, m)
+            times.append((n, m, split["total_s"], split["communication_s"], split["computation_s"]))
+    return rows.join(spark.createDataFrame(times, "pattern string, method string, total_s double, communication_s double, computation_s double"), ["pattern", "method"])
 
 
 def intra_shares(spark: SparkSession, sf_dir: str, names=("triangle", "diamond"), ks=(2, 4, 8), methods=("engine", "local_first")) -> DataFrame:
@@ -238,4 +243,6 @@ def timing_report(spark: SparkSession, sf_dir: str, graph: str = "event", names=
         for m, f in (methods or baselines.METHODS).items():
             _, took, late = within(spark, lambda f=f, n=n: f(g, n).count(), limit_s)
             rows += [(n, m, "all", None, "total_s", took), (n, m, "all", None, "timed_out", float(late))]
+            if m in ("ondemand", "local_first") and not late:
+                rows += [(n, m, "all", None, metric, value) for metric, value in baseline_breakdown(g, n, m).items() if metric != "total_s"]
     return spark.createDataFrame(rows, METRICS_SCHEMA)

@@ -206,3 +206,35 @@ def test_array_search_counts_like_joins(spark, mode, monkeypatch):
         counts = [dict(phase_counts(g, name, EngineOptions(mode=mode, intra=i)).collect()) for i in ("arrays", "rows")]
         assert counts[0] == counts[1] and counts[0]["intra"] > 0
     assert local.fits(g)
+
+
+@pytest.mark.parametrize("options", [{"compress": "last"}, {"compress": "tail"}, {"sharing": "prefix"}, {"sharing": "prefix", "theta_rows": 60}, {"theta_rows": 20}, {"strategy": "single", "compress": "tail"}], ids=str)
+def test_options_do_not_change_rows(tiny, options):
+    for name in ("square", "diamond", "star3"):
+        want = sorted(map(tuple, enumerate_subgraphs(tiny, name).collect()))
+        assert sorted(map(tuple, enumerate_subgraphs(tiny, name, EngineOptions(**options)).collect())) == want
+
+
+def test_full_buckets_are_halved(spark):
+    """Estimated in too few buckets; those measured above their share are halved down to single anchors at most."""
+    from cutloom.operators import batching
+
+    g = graph(spark, [(a, b) for a in range(24) for b in range(a)], k=4)
+    g.stats = GraphStats(24.0, 276.0, 1.0, 2.0, 2.0, 0.01)
+    plan, theta = plan_inter(CATALOGUE["diamond"], GraphStats()), 4000
+    todo = list(batching.batches(g, plan, "subgraphs", theta))
+    assert len(todo) > batching.plan_batches(plan, g.stats, theta)
+    finest = max(b for _, b in todo)
+    load = batching.bucket_rows(g, plan, "subgraphs", finest)
+    rows = {x: sum(n for f, n in load.items() if f % x[1] == x[0]) for x in todo}
+    assert sum(rows.values()) == sum(load.values())  # every anchor is in one bucket
+    assert all(n <= theta / 4 for n in rows.values())
+
+
+def test_baseline_split(tiny):
+    from cutloom.functions.metrics import baseline_breakdown, speedup
+
+    for method in ("ondemand", "local_first"):
+        got = baseline_breakdown(tiny, "diamond", method)
+        assert got["lists"] > 0 and abs(got["communication_s"] + got["computation_s"] - got["total_s"]) < 1e-9
+    assert speedup(3.0, 2.0) == 1.5 and speedup(1.0, 0) is None
