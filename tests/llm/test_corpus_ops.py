@@ -708,3 +708,13 @@ def test_recall_on_the_given_embeddings(spark, sf):
         best = ids[np.lexsort((ids, -s))[: min(20, len(ids) - 1)]]
         hit, wanted = hit + len(set(best.tolist()) & set(got[int(ids[q])])), wanted + len(best)
     assert wanted and hit >= 0.9 * wanted
+
+
+def test_lists_are_thinned_before_they_are_shuffled(spark):
+    """Members of a list that size, shared shingles or component rule out are not sent to the document that asks."""
+    member = lambda v, n, sh, c: {"v": v, "n": n, "sh": sh, "c": c}
+    held = [member(2, 100, 100, 2), member(5, 100, 100, 7), member(6, 10, 10, 6), member(8, 100, 20, 8), member(9, 110, 100, 9), member(11, 100, 100, 4)]
+    rows = [(4, 100, 100, 4, 7, held, 1, 0), (10, 900, 900, 10, 7, held, 1, 0)]
+    met = spark.createDataFrame(rows, "q long, nq long, sq long, cq long, m long, held array<struct<v: long, n: long, sh: long, c: long>>, chunks int, chunk int")
+    got = [(r.q, r.near, r.mains) for r in ngram_join.linkable(met).collect()]
+    assert got == [(4, [9], [7])]
