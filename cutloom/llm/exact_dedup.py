@@ -28,7 +28,7 @@ def _slot(length: Column, prefix_hash: Column) -> Column:
     return F.pmod(F.xxhash64(length, prefix_hash), F.lit(1 << BITMAP_BITS))
 
 
-def _bit_set(bitmap: Column, position: Column) -> Column:
+def bit_set(bitmap: Column, position: Column) -> Column:
     byte = F.conv(F.hex(F.substring(bitmap, (position / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
     return F.getbit(byte, (position % 8).cast("int")) == 1
 
@@ -57,7 +57,7 @@ def refine(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", dige
         sized.withColumn("bucket", F.bitmap_bucket_number(slot))
         .withColumn("bit", F.bitmap_bit_position(slot))
         .join(F.broadcast(stored(bitmaps, "dedup-bitmap")), "bucket", "left")
-        .withColumn("survivor", F.coalesce(_bit_set(F.col("bits"), F.col("bit")), F.lit(False)))
+        .withColumn("survivor", F.coalesce(bit_set(F.col("bits"), F.col("bit")), F.lit(False)))
     )
     wanted = F.lit(True) if digest_all else F.col("survivor")
     digest = F.when(wanted, F.sha2(lower_ascii(F.col("body")).cast("binary"), 256))

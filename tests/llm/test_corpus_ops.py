@@ -718,3 +718,15 @@ def test_lists_are_thinned_before_they_are_shuffled(spark):
     met = spark.createDataFrame(rows, "q long, nq long, sq long, cq long, m long, held array<struct<v: long, n: long, sh: long, c: long>>, chunks int, chunk int")
     got = [(r.q, r.near, r.mains) for r in ngram_join.linkable(met).collect()]
     assert got == [(4, [9], [7])]
+
+
+def test_sets_of_single_ids_are_not_shuffled(spark):
+    """Of chosen documents each set comes once, also for ids in several rows; only those need an exchange."""
+    rows = [(i, f"a{i} b c d e f g") for i in range(40)]
+    for more in ([], [rows[3], rows[4], rows[3]]):
+        texts = spark.createDataFrame(rows + more, "doc_id long, text string").repartition(3)
+        members = texts.select("doc_id", F.lit(3).alias("n"), F.col("doc_id").alias("v"))
+        reach = spark.createDataFrame([(i,) for i in (3, 4, 5)], "doc_id long")
+        got = ngram_join.chosen_sets(texts, reach, members)
+        assert sorted((r.v, r.n) for r in got.collect()) == [(3, 3), (4, 3), (5, 3)]
+        assert ("hashpartitioning(v" in got._jdf.queryExecution().executedPlan().toString()) == bool(more)
