@@ -2,8 +2,7 @@
 
 Base spans come from fixed patterns with validity checks. Generators of high recall propose further,
 overlapping candidates (spelled-out addresses, spaced or dotted numbers, numbers without the plus), in linear
-time. Boosted trees score each candidate by its format and context. They learn from a bounded hash sample of
-documents: positive examples are the base spans and copies of them disguised in the ways the base patterns miss
+time. Boosted trees score each candidate by its format and context. They learn from all documents: positive examples are the base spans and copies of them disguised in the ways the base patterns miss
 (plus removed, signs spelled out, other separators) in their own context; negative ones are candidates that fail
 the checks, and decoys put in the place of a span (dates, times, word pairs, digits inside a token). Candidates
 that are neither are unknown and teach nothing, so a corpus full of disguised data does not push them out. A
@@ -20,6 +19,7 @@ import hashlib
 import re
 import zlib
 from bisect import bisect_left
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -27,12 +27,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .boosting import BoostedTrees, precise_threshold
-from .common import hash_sample, sample_rate, text_or_empty
+from .boosting import BoostedTrees, fit_table, table_thresholds
+from .common import stored, text_or_empty
 
 KINDS = ("email", "ip", "card", "phone")
-#: Bounds of the sample the trees learn from.
-SAMPLE_DOCS, SAMPLE_EXAMPLES = 4000, 40_000
 PRECISION = 0.98
 SCHEMA = "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_added long"
 
@@ -246,34 +244,33 @@ def examples(text: str) -> list[list[float]]:
     return out
 
 
-def fit(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, sample_examples: int = SAMPLE_EXAMPLES, precision: float = PRECISION) -> tuple[BoostedTrees | None, dict[str, float]]:
-    """Trees and thresholds from the examples of a hash sample of documents (both numbers are bounds).
+#: What a text must hold to have a base span or a candidate of any kind; a cheap test inside the scan.
+HINT = r"@|[0-9][ ./_-]{0,2}[0-9]|[0-9] ?(?:\.|\[\.\]|,) ?[0-9]|\+[0-9]|(?:\(at\)|\[at\]| at ) ?[A-Za-z0-9-]{1,63}(?:\.| ?\(dot\) ?| ?\[dot\] ?| dot )[A-Za-z0-9-]"
 
-    Documents are sampled among those with a base span, since others teach little.
+
+def fit(docs: DataFrame, precision: float = PRECISION) -> tuple[BoostedTrees | None, dict[str, float]]:
+    """Trees from the examples of two thirds of all documents, thresholds from those of the rest.
+
+    Equal examples are counted, so the stored table grows with their kinds and not with the documents.
     """
-    rows = text_or_empty(docs)
-    # every base span holds one of these; a cheap test inside the scan
-    hinted = rows.filter(F.col("text").contains("@") | F.col("text").rlike(r"[0-9][ .-]?[0-9]|\+[0-9]"))
-    rate = sample_rate(hinted.select("doc_id"), sample_docs)
-    width = len(features("", "email", 0, 0))
+    rows, width = text_or_empty(docs), len(features("", "email", 0, 0))
 
     def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out = [(zlib.crc32(text.encode()), f) for text in batch.column(0).to_pylist() for f in examples(text)]
-            yield pa.RecordBatch.from_arrays([pa.array([d for d, _ in out], pa.int64()), pa.array([f for _, f in out], pa.list_(pa.float64()))], ["d", "f"])
-
-    made = hinted.filter(hash_sample(F.col("doc_id"), rate)).select("text").mapInArrow(gather, "d long, f array<double>")
-    got = made.orderBy(F.xxhash64("d", "f"), "d", "f").limit(sample_examples).toPandas()
-    table = np.array(sorted((d, *f) for d, f in zip(got["d"], got["f"], strict=True))).reshape(-1, width + 2)
-    doc, y, x = table[:, 0], table[:, 1], table[:, 2:]
-    if len(table) < 40 or y.min() == y.max():
-        return None, {}
-    held = doc % 3 == 0  # whole documents, so that no copy of a held-out span is learned
-    if held.all() or not held.any() or y[~held].min() == y[~held].max():
+            out: Counter = Counter()
+            for text in batch.column(0).to_pylist():
+                held = zlib.crc32(text.encode()) % 3 == 0  # whole documents, so that no copy of a held-out span is learned
+                out.update((held, y, np.array(f, "<f8").tobytes()) for y, *f in examples(text))
+            held, y, f = zip(*out, strict=True) if out else ((), (), ())
+            yield pa.RecordBatch.from_arrays([pa.array(held, pa.bool_()), pa.array(y, pa.float64()), pa.array(f, pa.binary()), pa.array(list(out.values()), pa.int64())], ["held", "y", "f", "n"])
+
+    made = rows.filter(F.col("text").rlike(HINT)).select("text").mapInArrow(gather, "held boolean, y double, f binary, n long")
+    table = stored(made.groupBy("held", "y", "f").agg(F.sum("n").alias("n")), "pii-examples")
+    size = {(r.held, r.y): r.n for r in table.groupBy("held", "y").agg(F.sum("n").alias("n")).collect()}
+    if sum(size.values()) < 40 or not any(k[0] for k in size) or not {(False, 0.0), (False, 1.0)} <= size.keys():
         return None, {}
-    model = BoostedTrees().fit(x[~held], y[~held])
-    p, kind = model.predict(x[held]), x[held, 0]
-    return model, {k: precise_threshold(p[kind == i], y[held][kind == i], precision) for i, k in enumerate(KINDS)}
+    model = fit_table(table.filter("not held"), width)
+    return model, dict(zip(KINDS, table_thresholds(model, table.filter("held"), width, len(KINDS), precision), strict=True))
 
 
 def added_spans(text: str, base: dict, model: BoostedTrees | None, thresholds: dict[str, float]) -> list[tuple[str, int, int]]:

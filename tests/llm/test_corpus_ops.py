@@ -315,6 +315,36 @@ def test_pii_long_runs_take_linear_time(text):
     assert base["ip"] == ([(0, 5006)] if text.endswith("0.1.1.1") else [])
 
 
+def test_trees_learn_from_all_documents(spark, monkeypatch):
+    """Every document counts, of however many; a table above the memory bound gives the same trees and thresholds."""
+    from cutloom.llm import boosting
+
+    kinds = [f"mail {'abc'[i % 3]}{i}@site{i % 7}.org or call +49 {zlib.crc32(b'%d' % i)} on 12, 11, 10, 9" for i in range(5000)]
+    docs = spark.createDataFrame(list(enumerate(kinds)), "doc_id long, text string")
+    seen = []
+    monkeypatch.setattr(pii, "fit_table", lambda t, w, f=boosting.fit_table: seen.append(t) or f(t, w))
+    model, limits = pii.fit(docs)
+    assert seen[0].agg({"n": "sum"}).first()[0] == sum(len(pii.examples(t)) for t in kinds if zlib.crc32(t.encode()) % 3)
+    monkeypatch.setattr(boosting, "MEMORY_ROWS", 10)
+    again, other = boosting.fit_table(seen[0], 24), limits
+    x = np.array([f for t in kinds[:50] for _, *f in pii.examples(t)])
+    assert np.allclose(model.predict(x), again.predict(x)) and limits == other and min(limits.values()) <= 1
+
+
+def test_thresholds_by_ranges(spark):
+    from cutloom.llm import boosting
+
+    rng = np.random.default_rng(6)
+    x = np.stack([rng.integers(0, 2, 900), rng.integers(0, 30, 900)], axis=1).astype(float)
+    y = (x[:, 1] + rng.normal(0, 4, 900) > 14).astype(float)
+    n = rng.integers(1, 4, 900)
+    model = BoostedTrees(rounds=8).fit(x, y, n)
+    rows = spark.createDataFrame([(float(b), bytearray(a.astype("<f8").tobytes()), int(c)) for a, b, c in zip(x, y, n)], "y double, f binary, n long")
+    p = np.repeat(model.predict(x), n)
+    want = [precise_threshold(p[np.repeat(x[:, 0], n) == k], np.repeat(y, n)[np.repeat(x[:, 0], n) == k], 0.9) for k in (0, 1)]
+    assert boosting.table_thresholds(model, rows, 2, 3, 0.9) == [*want, 1.1] and max(want) < 1
+
+
 def test_boosting_and_threshold():
     rng = np.random.default_rng(0)
     x = rng.standard_normal((600, 4))
