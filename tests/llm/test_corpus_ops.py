@@ -581,6 +581,21 @@ def test_sums_of_shards_do_not_depend_on_partitions(spark, monkeypatch):
     assert got[0][1] == got[1][1] > 50 and np.allclose(got[0][0], got[1][0]) and got[0][0].sum() > 0
 
 
+def test_model_learns_from_every_training_id(spark, monkeypatch):
+    """The blocks hold each id of each text once, and the rounds together take every block."""
+    path = queries.vocabulary("byte_bpe_50k.json")
+    texts = [" ".join(f"word{(i * k) % 97} is" for k in range(i % 90)) for i in range(400)]
+    rows = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string")
+    want = Counter(x for t in texts for x in lm.Subwords(path).text([*t.encode().split(), lm.END_WORD]).tolist())
+    blocks = [r.ids for r in lm.blocks_of(rows, path).collect()]
+    assert Counter(x for b in blocks for x in b[1:] if x >= 0) == want and sum(b[0] == lm.BEGIN for b in blocks) == len(texts)
+    seen = []
+    monkeypatch.setattr(lm, "SHARD_BLOCKS", len(blocks) // 9)
+    monkeypatch.setattr(lm, "summed", lambda b, make, shards, f=lm.summed: seen.append(sorted(r.place for r in b.collect())) or f(b, make, shards))
+    lm.fit(rows, lm.word_counts(rows), path)
+    assert seen[0] == sorted(p for part in seen[1:] for p in part) and len(seen[0]) == len(blocks)
+
+
 def test_learned_partitions(spark, sf):
     rng = np.random.default_rng(3)
     centres = rng.standard_normal((12, 16))
