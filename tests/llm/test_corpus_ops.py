@@ -596,6 +596,36 @@ def test_model_learns_from_every_training_id(spark, monkeypatch):
     assert seen[0] == sorted(p for part in seen[1:] for p in part) and len(seen[0]) == len(blocks)
 
 
+def test_blocks_are_small_and_leave_no_files(spark):
+    """Packed blocks hold the same ids in two bytes each, and sums over them leave no shuffle behind, with or without shards."""
+    path = queries.vocabulary("byte_bpe_50k.json")
+    rows = spark.createDataFrame([(i, " ".join(f"word{(i * k) % 97} is" for k in range(i % 90))) for i in range(200)], "doc_id long, text string")
+    plain, packed = lm.blocks_of(rows, path).toArrow(), lm.stored(lm.blocks_of(rows, path, packed=True).repartition(3), "packed")
+    assert (lm._matrix(plain) == lm._matrix(packed.toArrow())).all()
+    assert {len(r.ids) for r in packed.collect()} == {2 * (lm.WINDOW + 1)}
+    files = lambda: {f.getName() for f in spark.sparkContext._jvm.scala.jdk.javaapi.CollectionConverters.asJava(spark._jsparkSession.sparkContext().env().blockManager().diskBlockManager().getAllFiles())}
+    before, total = files(), np.bincount(lm._matrix(plain).ravel() - lm.NONE)
+    for shards in (7, 0):
+        got, n = lm.summed(packed, lambda x, shard, shards=shards: np.bincount(x.ravel() - lm.NONE, minlength=60_000) / (len(x) if shards else 1), shards)
+        assert n == plain.num_rows and np.allclose(got[: len(total)], total)
+    assert not {f for f in files() - before if f.startswith("shuffle_")}
+
+
+def test_neighbour_sums_are_exact_in_any_order():
+    rng = np.random.default_rng(4)
+    blocks = _blocks([rng.integers(0, 300, n) for n in rng.integers(1, 60, 200)])
+    model = lm.AttentionModel(rng.integers(1, 50, 300))
+    whole, want = model.neighbours(blocks), np.zeros((model.pad + 1, 48))
+    left, right = (lambda r: [r.standard_normal((model.pad + 1, 24)) for _ in range(2)])(np.random.default_rng(3))
+    for row in blocks:
+        slots = [model.begin if row[0] == lm.BEGIN else model.slot[row[0]], *(model.slot[x] for x in row[1:] if x >= 0)]
+        for a, b in zip(slots, slots[1:], strict=False):
+            want[b, :24] += left[a]
+            want[a, 24:] += right[b]
+    assert np.allclose(whole, want, atol=1e-3)
+    assert (model.neighbours(blocks[150:]) + model.neighbours(blocks[:150]) == whole).all() and not model.neighbours(blocks[:0]).any()
+
+
 def test_learned_partitions(spark, sf):
     rng = np.random.default_rng(3)
     centres = rng.standard_normal((12, 16))
