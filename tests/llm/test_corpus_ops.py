@@ -570,6 +570,36 @@ def test_lexicon_forgets_without_effect(monkeypatch):
         assert [bool(n < 2) for n in lexicon.numbers(part)] == [w in (b"w1x1", lm.END_WORD) for w in part]
 
 
+def test_words_are_encoded_together(monkeypatch):
+    """One call of the encoder takes all words, and gives the ids that it gives word by word."""
+    path = queries.vocabulary("byte_bpe_50k.json")
+    subwords, coder = lm.Subwords(path), lm.encoder(path)
+    plain = [w.encode() for w in ("it's", "'s", "a1b22", "日本語", "é", "<|endoftext|>", "--x", "x" * 600, *(f"w{i}" for i in range(300)))]
+    odd = [w.encode() for w in ("a\u00a0", "\u00a0b", "\u00a0", "\u2003" * 700, "\u0085\u3000", "\x1c")]
+    calls, encode, encode_word = [], coder.encode, coder.encode_word
+    monkeypatch.setattr(coder, "encode", lambda *a, **k: calls.append(1) or encode(*a, **k))
+    monkeypatch.setattr(coder, "encode_word", lambda w: calls.append(1) or encode_word(w))
+    for ws in ([*plain[:5], lm.END_WORD, *plain[5:]], [lm.END_WORD, *plain, *odd, *odd[::-1], lm.END_WORD], [lm.END_WORD], []):
+        calls.clear()
+        ids, sizes = subwords.each(ws)
+        assert len(calls) <= (1 if not set(odd) & set(ws) else 10_000)
+        want = [[subwords.end] if w == lm.END_WORD else list(encode_word(w.decode())) for w in ws]
+        assert [x.tolist() for x in np.split(ids, np.cumsum(sizes))[:-1]] == want
+    lexicon = lm.Lexicon(path, {w: -1.0 for w in plain})
+    calls.clear()
+    lexicon.numbers(plain + [b"new1", b"new2", b"new1"])
+    assert len(calls) == 1
+
+
+def test_training_with_large_weights_stays_finite():
+    rng = np.random.default_rng(6)
+    model = lm.AttentionModel(rng.integers(1, 50, 300))
+    for n in "eqko":
+        model.p[n] *= 30
+    model.train(_blocks([rng.integers(0, 300, n) for n in rng.integers(1, 60, 200)]), 1e-2, 3)
+    assert np.isfinite(model.weights()).all()
+
+
 def test_sums_of_shards_do_not_depend_on_partitions(spark, monkeypatch):
     path = queries.vocabulary("byte_bpe_50k.json")
     monkeypatch.setattr(lm, "FAN", 2)
